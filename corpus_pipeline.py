@@ -1,8 +1,49 @@
-"""Corpus pipeline (stages follow)."""
+"""Corpus pipeline: language identification, near-duplicate removal, benchmark decontamination, tokenisation.
 
+Each stage is a function (spark, docs, sf_dir) -> DataFrame; its result is written as Parquet and read again as the next one's docs.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from sealed_sql.llm import chosen_path, common, language_bits, phrase_index, piece_bpe
+
+
+def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in which a learned language is found; texts without letters and texts that fit no language go."""
+    filters = language_bits.learn(docs.where(~language_bits.is_held_out("doc_id")), "text", "lang", "doc_id")
+    found = language_bits.identify(docs, filters, "text")
+    return found.where((F.col("lang_pred") != "und") & (F.col("score") > 0)).select(*docs.columns)
+
+
+def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near duplicates (five-word shingles, similarity 0.8), the document of the least id."""
+    return chosen_path.keep_one(docs, "doc_id", "text")
+
+
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without a window of ten words of a benchmark item."""
+    report = phrase_index.report(docs.select("doc_id", "text"), common.table(spark, sf_dir, "benchmark"))
+    bad = report.where("contaminated").select(F.col("doc_id").alias("__k"), "row_key").distinct()
+    keyed = docs.withColumn("__r", common.row_key("text"))
+    return keyed.join(bad, keyed["doc_id"].eqNullSafe(bad["__k"]) & (keyed["__r"] == bad["row_key"]), "left_anti").select(*docs.columns)
+
+
+def tokenise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Ids of every text, with an end id, and whether they decode to the text."""
+    out = piece_bpe.encoded(docs.select("doc_id", "lang", "source", "text"), "text", piece_bpe.default_model())
+    return out.select("doc_id", "lang", "source", F.size("piece_ids").cast("long").alias("n_tokens"), "piece_ids", (F.col("piece_text") == F.coalesce("text", F.lit(""))).alias("round_trip"))
+
+
+STAGES = [("language_id", keep_known_languages), ("ngram_jaccard_join", keep_one_of_each_group), ("decontamination", drop_contaminated), ("piece_encoding", tokenise)]
+#: Language learning and the agenda encoder are beyond SQL; tests/llm holds the pipeline against a brute-force version.
 ORACLE_SQL = None
-STAGES = []
 
 
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = common.table(spark, sf_dir, "documents")
+    for name, stage in STAGES:
+        docs = common.materialize(stage(spark, docs, sf_dir), name)
+    return docs
