@@ -1,11 +1,12 @@
 """Jaccard join of word shingles by chosen paths.
 
 1. Every distinct text gets a minhash embedding of its shingle set: SKETCH positions, and RUNS root positions.
-2. A root position with its value is a bucket.  In a bucket of more than LIMIT texts that have little in common, the set is split
-   again on CHOICES positions of the embedding that the path chooses, and so on.  Two sets of similarity s stay together in a choice
-   with probability s, so all choices of a node miss a pair at the threshold with probability (1 - s)**8 = 3e-6.
-3. Small buckets are brute-forced on the embedding; large ones whose texts do have much in common too, as pairs of blocks.  Each gives
-   a spanning star per group of candidates, not all pairs.
+2. A root position with its value is a bucket.  In a bucket of more than LIMIT texts the set is split again on CHOICES positions of the
+   embedding that the path chooses, and so on.  Two sets of similarity s stay together in a choice with probability s.  A pair at the
+   threshold meets under about 0.8 * RUNS roots; through LEVELS levels of two choices it survives a root with probability 0.75, so all
+   RUNS roots miss it with probability 1.5e-5 at worst, and 3e-6 where buckets are small.
+3. Small buckets are brute-forced on the embedding; those that are still large at the last level, as pairs of blocks.  Each gives a
+   spanning star per group of candidates, not all pairs.
 4. Within each connected group of candidates (cut into pairs of blocks where large) the exact Jaccard similarity of all pairs is
    computed from the texts.  Every link is counted at both ends, and stars of linked texts give the classes.
 
@@ -27,11 +28,9 @@ from . import common, text_hash
 from .components import components
 
 WORDS, THRESHOLD = 5, 0.8
-SKETCH, RUNS, CHOICES, LIMIT, LEVELS = 64, 8, 8, 1024, 6
+SKETCH, RUNS, CHOICES, LIMIT, LEVELS = 64, 8, 2, 4096, 5
 #: Agreeing positions from which a pair is a candidate: 4.5 standard deviations under the threshold.
 CUT = round(SKETCH * (THRESHOLD - 4.5 * (THRESHOLD * (1 - THRESHOLD) / SKETCH) ** 0.5))
-#: Mean agreement of a bucket from which splitting it would not part its texts.
-DENSE = 0.3
 #: Texts and bytes of a block in the exact step.
 BLOCK_TEXTS, BLOCK_BYTES = 512, 24_000_000
 _SEEDS = text_hash.mix(np.arange(1, SKETCH + RUNS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
@@ -137,12 +136,10 @@ def candidate_edges(nodes: DataFrame) -> DataFrame:
         large = held.where(F.col("size") > LIMIT)
         if large.isEmpty():
             break
-        votes = F.explode(F.array(*[F.struct(F.lit(c).alias("c"), _choice(0, c).alias("x")) for c in range(4)])).alias("t")
-        agree = large.select("g", "size", votes).groupBy("g", "size", "t.c", "t.x").agg(F.count(F.lit(1)).cast("double").alias("n")).groupBy("g").agg((F.sum(F.col("n") * F.col("n")) / (4.0 * F.max("size") * F.max("size"))).alias("agree"))
-        dense = F.col("agree") >= (DENSE if level < LEVELS else 0.0)
-        large = common.materialize(large.join(agree, "g"), "large-buckets")
-        todo.append(large.where(dense).drop("agree"))
-        active = large.where(~dense).select("node", "sketch", F.explode(F.array(*[_choice(level, c) for c in range(CHOICES)])).alias("g"))
+        if level == LEVELS:
+            todo.append(large)
+            break
+        active = large.select("node", "sketch", F.explode(F.array(*[_choice(level, c) for c in range(CHOICES)])).alias("g"))
     rows = todo[0]
     for t in todo[1:]:
         rows = rows.unionByName(t)
@@ -211,7 +208,7 @@ def join(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     groups = common.materialize(groups, "candidates")
     sizes = groups.groupBy("root").agg(F.count(F.lit(1)).alias("size"), F.sum("bytes").alias("total"))
     members = groups.join(sizes, "root").select("node", "rep", F.col("root"), F.greatest(F.ceil(F.col("size") / BLOCK_TEXTS), F.ceil(F.col("total") / BLOCK_BYTES)).alias("blocks"))
-    texts = rows.select("key", "node", "text").join(members, "node").where(F.col("key").eqNullSafe(F.col("rep")))
+    texts = rows.select("key", "node", "text").join(members.hint("merge"), "node").where(F.col("key").eqNullSafe(F.col("rep")))
     pairs = _pairs_of_blocks(texts, F.col("blocks"), "node").select(F.xxhash64("root").alias("g"), "i", "j", "blk", "node", "text")
     links = pairs.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j").mapInArrow(_by_group(_links, 3), "u binary, v binary, n long")
     links = common.materialize(links, "links")
