@@ -38,7 +38,7 @@ NOTICES = [
     ("permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted", "isc-notice"),
     ("this source code form is subject to the terms of the mozilla public license v 2 0", "mpl-2.0"),
 ]
-COVER, STRETCH, BAND = 0.8, 1.5, 3
+COVER, STRETCH, BAND = 0.9, 1.5, 3
 
 
 def templates(spark: SparkSession, notices: list[tuple[str, str]]) -> DataFrame:

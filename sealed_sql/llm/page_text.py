@@ -98,9 +98,11 @@ def blocks(page: str | None) -> list[tuple[int, bool, str]]:
         if m[1]:
             for k in range(len(stack) - 1, -1, -1):
                 if stack[k][0] == name:
-                    flush()
+                    outer = stack[k - 1][1] if k else DOUBT
+                    if outer != verdict:
+                        flush()
                     del stack[k:]
-                    verdict = stack[-1][1] if stack else DOUBT
+                    verdict = outer
                     break
         elif name in RAW:
             if not m[3].endswith("/") or name not in ("svg", "math"):
