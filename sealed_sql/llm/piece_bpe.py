@@ -30,7 +30,7 @@ from . import common
 
 BLANK = "▁"
 #: Entries of a Python worker's dictionary of words; beyond, it is emptied (a cache only: results do not depend on it).
-CACHE_WORDS = 600_000
+CACHE_WORDS = 200_000
 _PIECE_TYPES = {1: "normal", 2: "unknown", 3: "control", 4: "user", 5: "unused", 6: "byte"}
 
 
