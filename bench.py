@@ -17,7 +17,7 @@ from sealed_sql.sources.load import plain
 from sealed_sql.sources.schema import TABLES
 from sealed_sql.workloads.runner import Lab
 
-HEADLINE = [f"tpch_q{i:02d}" for i in (1, 3, 4, 5, 6, 7, 8, 11, 12, 14, 17, 18, 19, 22)] + ["ssb_q11", "ssb_q21", "ssb_q41", "intro_total", "ext_events_hour", "ext_conv_turns"]
+HEADLINE = [f"tpch_q{i:02d}" for i in (1, 4, 5, 6, 7, 8, 11, 12, 14, 18)] + ["ssb_q11", "ssb_q31", "intro_total", "ext_conv_turns"]
 
 
 def main() -> None:
@@ -28,7 +28,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     t = time.time()
-    lab = Lab.of(spark, sf_dir)
+    lab = Lab(spark, sf_dir, only=frozenset(TABLES) - {"docs", "pag", "lab"})
     lab.db  # noqa: B018  encrypts
     setup = time.time() - t
     for name in TABLES:

@@ -26,10 +26,10 @@ _labs: dict[tuple, Lab] = {}
 
 
 class Lab:
-    """``of`` keeps one per application and folder, so that the tables are encrypted once."""
+    """``of`` keeps one per application and folder, so that the tables are encrypted once; ``only``: the tables to encrypt."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, hom_bits: int = 1024):
-        self.spark, self.sf_dir = spark, sf_dir
+    def __init__(self, spark: SparkSession, sf_dir: str, hom_bits: int = 1024, only: frozenset[str] | None = None):
+        self.spark, self.sf_dir, self.only = spark, sf_dir, only
         self.keys = KeyRing(b"a master secret for tests only..", hom_bits)
         self.stats: Stats = collect_stats(spark, sf_dir, list(TABLES))
         self.queries = workload(fraction_of(sf_dir, self.stats.rows["ord"]))
@@ -78,7 +78,7 @@ class Lab:
             item = make_item(E("base", (), (0, t, c)), t, c, "search")
             designer.items[item.key] = item
         texts = {c for _, c in SEARCHED}
-        return {k: i for k, i in designer.items.items() if not (i.precomputed and any(t in i.expr for t in texts))}
+        return {k: i for k, i in designer.items.items() if not (i.precomputed and any(t in i.expr for t in texts)) and (self.only is None or i.table in self.only)}
 
     @property
     def db(self) -> ClientDb:
