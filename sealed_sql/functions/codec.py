@@ -6,6 +6,9 @@ import datetime
 import random
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
+
 from .det import BytesCipher, IntCipher
 from .keys import KeyRing
 from .ope import OpeCipher
@@ -72,6 +75,56 @@ def decoder(item, keys: KeyRing) -> Callable:
     return lambda v: from_int(c.decrypt(v), item.kind)
 
 
+def _mapped(f: Callable, col: pa.Array, kind: pa.DataType) -> pa.Array:
+    """f over the int64 values of an array without nulls; nulls stay."""
+    gone = np.asarray(col.is_null()) if col.null_count else None
+    values = np.asarray(col.drop_null().cast(pa.int64()))
+    if gone is None:
+        return pa.array(f(values)).cast(kind)
+    out = np.zeros(len(col), np.int64)
+    out[~gone] = f(values)
+    return pa.array(out, mask=gone).cast(kind)
+
+
+def encode_all(item, keys: KeyRing, kind: pa.DataType) -> Callable[[pa.Array], pa.Array]:
+    """Plain column to stored column: deterministic integers as whole arrays, others by value through a cache."""
+    if item.scheme == "det" and item.kind != "str":
+        c = cipher(item, keys)
+
+        def run(col: pa.Array) -> pa.Array:
+            return _mapped(c.encrypt_all, col.cast(pa.int32()) if pa.types.is_date32(col.type) else col, kind)
+
+        return run
+    one = DecryptCache(encoder(item, keys), 1 << 15)
+    return lambda col: pa.array([None if v is None else one(v) for v in col.to_pylist()], kind)
+
+
+def decode_all(item, keys: KeyRing, kind: pa.DataType, cache: int) -> Callable[[pa.Array], pa.Array]:
+    """Stored column to plain column, likewise."""
+    if item.scheme == "det" and item.kind in ("int", "date"):
+        c = cipher(item, keys)
+        whole = pa.int32() if item.kind == "date" else pa.int64()
+        return lambda col: _mapped(c.decrypt_all, col, whole).cast(kind)
+    one = DecryptCache(decoder(item, keys), cache)
+    return lambda col: pa.array([None if v is None else one(v) for v in col.to_pylist()], kind)
+
+
+def list_sums(item, keys: KeyRing, cache: int) -> Callable[[pa.ListArray], list]:
+    """Exact sums of lists of stored values."""
+    c, one = cipher(item, keys), DecryptCache(decoder(item, keys), cache)
+    widest = max(abs(item.lo), abs(item.hi), 1)
+
+    def run(col: pa.ListArray) -> list:
+        values = col.flatten()
+        if item.scheme != "det" or item.kind != "int" or len(values) * widest >= 1 << 62:
+            return [sum(one(v) for v in vs or ()) for vs in col.to_pylist()]
+        upto = np.concatenate([[0], np.cumsum(c.decrypt_all(np.asarray(values.cast(pa.int64()))))])
+        ends = np.cumsum(np.asarray(col.value_lengths().fill_null(0), dtype=np.int64))
+        return (upto[ends] - upto[np.concatenate([[0], ends[:-1]])]).tolist() if len(ends) else []
+
+    return run
+
+
 def constant(item, value, keys: KeyRing, op: str = "", flip: bool = False):
     """Ciphertext of a query constant; constants outside an ordered domain become bounds, outside a deterministic one nothing matches."""
     if item.scheme == "ope":

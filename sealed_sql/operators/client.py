@@ -37,6 +37,8 @@ class Runner:
         self.spark, self.db, self.keys, self.exchange, self.cache = spark, db, keys, exchange, cache
         self.server = ServerStage(spark, db.public, {k: (g, lay.rows_per_ct) for k, (g, lay, _) in db.layouts.items()})
         self.counters = {"stages": 0}
+        self.fetched: dict[int, tuple[Client, DataFrame]] = {}  # a fetch that several operators use crosses the exchange once
+        self.members: dict[tuple, tuple[Client, list]] = {}
         self.server_frames: list[DataFrame] = []
 
     # -- binding --------------------------------------------------------------------------------------------------------------
@@ -67,7 +69,9 @@ class Runner:
         kids = tuple(self.bind_plan(c) for c in n.children)
         if n.op == "semi_values":
             cli, col = n.val
-            values = [r[0] for r in self.run(cli).select(f"a{col}").distinct().collect()]  # the planner expects few; a larger set stays correct
+            if (id(cli), col) not in self.members:  # the planner expects few values; a larger set stays correct
+                self.members[id(cli), col] = cli, [r[0] for r in self.run(cli).select(f"a{col}").distinct().collect()]
+            values = self.members[id(cli), col][1]
             x = n.cond[0]
             bound = [("value", codec.constant(x[2], v, self.keys)) for v in values if v is not None]
             return Server("semi_values", kids, None, [("in", x, bound)])
@@ -88,6 +92,11 @@ class Runner:
         return getattr(self, f"do_{n.op}")(n)
 
     def do_fetch(self, n: Client) -> DataFrame:
+        if id(n) not in self.fetched:
+            self.fetched[id(n)] = n, self.fetch(n)
+        return self.fetched[id(n)][1]
+
+    def fetch(self, n: Client) -> DataFrame:
         server, leaves, pending = n.val
         ship(self.spark)
         df = self.server.run(self.bind_plan(server))
@@ -120,7 +129,7 @@ class Runner:
         self.counters["stages"] += 1
         path = f"{self.exchange}/{uuid.uuid4().hex}"
         sent.write.option("compression", "zstd").parquet(path)
-        got = self.decrypt(self.spark.read.parquet(path), specs)
+        got = self.decrypt(self.spark.read.schema(sent.schema).parquet(path), specs)
         if pending:
             got = got.where(render(all_of(pending), _name))
         return got.select(*[F.expr(render(e, _name)).alias(f"a{i}") for i, e in n.exprs]) if n.exprs else got
@@ -144,11 +153,11 @@ class Runner:
             return df.select(*[F.col(s[1][0]).alias(s[0]) for s in specs])
         kinds = [_ARROW.get(t) or (pa.int32() if t == "int" else pa.string()) for t in types]
 
-        def total(cache, dec, values, n, rows, how, fn, extra, zero, mask, low) -> int | float | None:
+        def total(cache, values, n, rows, how, fn, extra, zero, mask, low) -> int | float | None:
             if not n:
                 return (0 if zero and rows else None) if fn == "sum" else None
             if how == "list":
-                s = sum(dec(v) for v in values)
+                s = values
             else:
                 layout, place = extra[1], extra[2]
                 s = 0
@@ -165,7 +174,7 @@ class Runner:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             hom = codec.DecryptCache(private.decrypt, 512)
-            dec = [None if s[2] in ("plain", "rnd") else codec.DecryptCache(codec.decoder(s[3] if s[2] != "hom" else s[3], keys), size) if s[2] in ("det", "ope", "list") else None for s in specs]
+            dec = [codec.list_sums(s[3], keys, size) if s[2] == "list" else codec.decode_all(s[3], keys, kind, size) if s[2] in ("det", "ope") else None for s, kind in zip(specs, kinds, strict=True)]
             for b in batches:
                 at, out = 0, []
                 for (_, cs, scheme, _item, extra), f, kind in zip(specs, dec, kinds, strict=True):
@@ -175,10 +184,10 @@ class Runner:
                     elif extra:
                         fn, layout, zero, mask = extra
                         masked = bool(layout and mask and layout[1].rows_per_ct <= MASK_ROWS)
-                        vs = [total(hom, f, v, n, r, scheme, fn, layout, zero, masked, 0) for v, n, r in zip(col.to_pylist(), b.column(at + 1).to_pylist(), b.column(at + 2).to_pylist(), strict=True)]
+                        vs = [total(hom, v, n, r, scheme, fn, layout, zero, masked, 0) for v, n, r in zip(f(col) if scheme == "list" else col.to_pylist(), b.column(at + 1).to_pylist(), b.column(at + 2).to_pylist(), strict=True)]
                         out.append(pa.array(vs, kind))
                     else:
-                        out.append(pa.array([None if v is None else f(v) for v in col.to_pylist()], kind))
+                        out.append(f(col))
                     at += len(cs)
                 yield pa.RecordBatch.from_arrays(out, names=[s[0] for s in specs])
 

@@ -66,7 +66,7 @@ class ServerStage:
     def run(self, n) -> DataFrame:
         if n.op == "scan":
             inst, name = n.val
-            df = self.spark.read.parquet(f"{self.public.path}/{name}")
+            df = self.public.read(self.spark, name)
             return df.select(*[F.col(c).alias(f"t{inst}_{c}") for c in self.public.tables[name]])
         if n.op == "filter":
             return self.run(n.children[0]).where(self.all(n.cond))
@@ -113,7 +113,7 @@ class ServerStage:
         for (group, inst, r, mask, _), users in products.items():
             cond = users[0][1]
             rows = df.where(self.test(cond)) if cond else df
-            cts = self.spark.read.parquet(f"{self.public.path}/{group}")
+            cts = self.public.read(self.spark, group)
             rows = rows.select(*keys, F.col(f"t{inst}_rid").alias("rid"))
             sums = hom_sum.products(rows, names, cts, r, self.public.n2, mask)
             cond = None

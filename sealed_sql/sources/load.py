@@ -9,6 +9,7 @@ from dataclasses import dataclass, field
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from ..cluster import ship
 from ..functions import codec
@@ -29,6 +30,12 @@ class PublicDb:
     tables: dict[str, list[str]]
     groups: dict[str, tuple[str, int]]  # group -> (table, rows per ciphertext)
     n2: int
+    schemas: dict[str, StructType] = field(default_factory=dict)  # of tables and groups, as they are first read
+
+    def read(self, spark: SparkSession, name: str) -> DataFrame:
+        if name not in self.schemas:
+            self.schemas[name] = spark.read.parquet(f"{self.path}/{name}").schema
+        return spark.read.schema(self.schemas[name]).parquet(f"{self.path}/{name}")
 
 
 @dataclass
@@ -77,10 +84,9 @@ def _encode(df: DataFrame, exprs: list[str], items: list[Item], keys: KeyRing, p
     types = [kinds[codec.sql_type(i)] for i in items]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = [codec.DecryptCache(codec.encoder(i, keys), 1 << 15) for i in items]
+        enc = [codec.encode_all(i, keys, t) for i, t in zip(items, types, strict=True)]
         for b in batches:
-            values = [b.column(len(passed) + k).to_pylist() for k in range(len(exprs))]
-            new = [pa.array([None if v is None else f(v) for v in values[at[i.expr]]], t) for i, f, t in zip(items, enc, types, strict=True)]
+            new = [f(b.column(len(passed) + at[i.expr])) for i, f in zip(items, enc, strict=True)]
             yield pa.RecordBatch.from_arrays([*b.columns[: len(passed)], *new], names=[*passed, *[i.name for i in items]])
 
     head = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in passed)

@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -29,6 +30,19 @@ def test_det_ints_round_trip_within_their_domain(lo, hi, bits):
         IntCipher(KEY, 0, 9).encrypt(10)
 
 
+@pytest.mark.parametrize("lo, hi, bits", [(0, 1, None), (-99428, 999741, None), (3, 1 << 20, 21), (0, (1 << 40) - 1, 40), (5, 5, None), (-(1 << 61), 1 << 61, 63)])
+def test_det_ints_as_arrays_equal_the_single_form(lo, hi, bits):
+    c, rng = IntCipher(KEY, lo, hi, bits), random.Random(2)
+    v = np.array([lo, hi, *[rng.randint(lo, hi) for _ in range(300)], hi, lo], np.int64)
+    cts = c.encrypt_all(v)
+    assert cts.tolist() == [c.encrypt(x) for x in v.tolist()]
+    assert c.decrypt_all(cts).tolist() == v.tolist()
+    assert len(c.decrypt_all(v[:0])) == len(c.encrypt_all(v[:0])) == 0
+    for outside in (lo - 1, lo + (1 << c.bits)):
+        with pytest.raises(ValueError):
+            c.encrypt_all(np.array([lo, outside], np.int64))
+
+
 @given(st.binary(max_size=80))
 @settings(max_examples=60, deadline=None)
 def test_det_bytes_round_trip(v):
