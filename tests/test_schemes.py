@@ -1,11 +1,15 @@
+import datetime
 import random
+from types import SimpleNamespace
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from sealed_sql.functions import codec
 from sealed_sql.functions.codec import DecryptCache
 from sealed_sql.functions.det import BytesCipher, IntCipher
 from sealed_sql.functions.hom import keygen
@@ -43,6 +47,24 @@ def test_det_ints_as_arrays_equal_the_single_form(lo, hi, bits):
             c.encrypt_all(np.array([lo, outside], np.int64))
 
 
+@pytest.mark.parametrize("kind, lo, hi, values, plain", [("int", -5, 100, [None, -5, 100, 0, None], pa.int64()), ("date", 0, 20000, [None, datetime.date(2001, 2, 3)], pa.date32()), ("bool", 0, 1, [True, None, False], pa.bool_())])
+def test_columns_are_encoded_as_their_values(kind, lo, hi, values, plain):
+    item, keys = SimpleNamespace(scheme="det", kind=kind, lo=lo, hi=hi, family="f"), KeyRing(b"m" * 32)
+    stored = pa.int32()
+    one, put, get = codec.encoder(item, keys), codec.encode_all(item, keys, stored), codec.decode_all(item, keys, plain, 16)
+    col = put(pa.array(values, plain))
+    assert col.to_pylist() == [None if v is None else one(v) for v in values]
+    assert get(col).to_pylist() == values and get(col.slice(1)).to_pylist() == values[1:]
+    assert put(pa.array([], plain)).to_pylist() == [] and get(pa.array([None], stored)).to_pylist() == [None]
+
+
+def test_lists_are_summed_exactly():
+    item, keys = SimpleNamespace(scheme="det", kind="int", lo=-5, hi=100, family="f"), KeyRing(b"m" * 32)
+    one, sums = codec.encoder(item, keys), codec.list_sums(item, keys, 16)
+    lists = pa.array([[one(3), one(-5)], [], None, [one(100)]], pa.list_(pa.int32()))
+    assert sums(lists) == [-2, 0, 0, 100] and sums(lists.slice(1)) == [0, 0, 100] and sums(lists.slice(0, 0)) == []
+
+
 @given(st.binary(max_size=80))
 @settings(max_examples=60, deadline=None)
 def test_det_bytes_round_trip(v):
