@@ -25,7 +25,8 @@ from pyspark.sql import functions as F
 
 from . import common
 
-SAMPLES = 16
+#: Samples of a fingerprint: an estimate of likeness s has a standard error of sqrt(s (1 - s) / SAMPLES), 0.0625 at most.
+SAMPLES = 64
 #: Steps of the gamma quantiles.
 LEVELS = 256
 #: Rows of a run of consecutive documents, and the most runs (the bounds of the runs are literals in the plan).

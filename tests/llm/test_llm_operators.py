@@ -272,6 +272,24 @@ def test_fingerprints(spark, edge, none, docs):
     assert cws_fingerprints.fingerprints(edge.where("doc_id = 4")).first()["near_next"] == 1.0
 
 
+def test_registered_fingerprints_are_near_the_true_likeness(spark, docs):
+    got = {r["doc_id"]: r for r in cws_fingerprints.query(spark, SF).collect()}
+    order = sorted(docs, key=lambda d: -d[0])
+    weight = lambda t: {w: n * max(len(w) - 3, 0.25) for w, n in collections.Counter(re.sub(r"[\n\t\r]", " ", t).lower().split(" ")).items() if w}
+    gaps, spread = [], []
+    for k, (d, t, _, _) in enumerate(order):
+        nxt = order[(k + 1) % len(order)][1]
+        third = len(t) // 3
+        for column, other in (("near_edited", t[: len(t) - third] + nxt[:third]), ("near_next", nxt)):
+            a, b = weight(t), weight(other)
+            true = sum(min(a.get(w, 0), b.get(w, 0)) for w in a | b) / max(1e-9, sum(max(a.get(w, 0), b.get(w, 0)) for w in a | b))
+            gaps.append(got[d][column] - true)
+            spread.append(true * (1 - true))
+    assert cws_fingerprints.SAMPLES >= 64 and {len(r["fingerprint"]) for r in got.values()} == {4 * cws_fingerprints.SAMPLES}
+    rms = (sum(g * g for g in gaps) / len(gaps)) ** 0.5
+    assert abs(sum(gaps) / len(gaps)) < 0.02 and rms < 1.3 * (sum(spread) / len(spread) / 64) ** 0.5 and max(map(abs, gaps)) < 0.3
+
+
 def test_fingerprints_over_several_runs(spark, docs, monkeypatch):
     one = {r["doc_id"]: r for r in cws_fingerprints.fingerprints(spark.createDataFrame(docs, SCHEMA)).collect()}
     monkeypatch.setattr(cws_fingerprints, "RUN_ROWS", 20)
