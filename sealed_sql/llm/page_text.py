@@ -1,32 +1,43 @@
 """Main text of HTML pages, with a host's repeated substrings as the judge of doubtful text.
 
-A page is read into blocks.  Structure decides most: text within article or main (or a container named like content) is kept; menus,
-headers, footers, sidebars, notices, adverts, forms, reader comments, scripts and styles are dropped wherever they stand.  What neither
-says is doubtful, and there the host's suffix array decides: the token streams of the host's distinct pages are put in order of their
-suffixes, and substrings of RUN or more tokens that stand in two or more distinct pages are boilerplate.  The order is needed only to
-depth RUN: two suffixes share a substring of RUN tokens iff their heads of RUN tokens are equal, so the suffixes are dealt out by
-(host, head) and a partial aggregation finds the heads of two pages, whatever the host's size.  Covered tokens are removed and the unique
-runs stay; doubtful text of a page that has sure text is kept only if it is a heading.
-
-Defined cases: null and empty html give an empty text; copies of a page (equal html) count as one page, so copies do not erase each other;
-blocks shorter than RUN tokens are compared whole; null urls share one host; repeated rows get equal results; unclosed elements end with
-their parent; very long pages are read whole.
+A page is read into blocks.  Structure drops menus, headers, footers, sidebars, notices, adverts, forms, reader comments, scripts and
+styles wherever they stand.  All other text (sure text within article or main or a container named like content, and doubtful text) goes
+through the host's suffix order: a substring of RUN or more tokens that stands in at least PAGES distinct texts of the host, and in SHARE
+of them, is boilerplate.  The order is needed only to depth RUN: the stretches of equal heads of RUN tokens make up the maximal repeats, so
+no host is a single task.  Heads are compared only where their anchor (the least hash of GRAM tokens among them) stands in two texts of the
+host, which no repeat can miss.  Near copies (similarity 0.8 of the texts, as in chosen_path) count as one text, so versions of an article
+do not erase each other.  Covered tokens are removed and the unique runs stay.
+
+Defined cases: null and empty html give an empty text; copies of a page count as one; doubtful blocks shorter than RUN tokens are compared
+whole, and go if SHORT_SHARE of the host's texts have them (shorter sure blocks stay); pages without a host in their url are not compared
+with each other; repeated rows get equal results; unclosed elements end with their parent; very long pages are read whole.
 """
 
 from __future__ import annotations
 
+import hashlib
 import html as entities
 import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common
+from . import chosen_path, common, text_hash
 
-RUN = 8
+#: Tokens of the shortest repeat, and of the hashes that find candidates for it.
+RUN, GRAM = 12, 5
+#: A repeat stands in at least PAGES distinct texts of the host (near copies are one) and in this share of its texts; a short block in SHORT_SHARE.
+PAGES, SHARE, SHORT_SHARE = 3, 0.05, 0.5
+#: Rows up to which the small side of a join is broadcast.
+MOST_NEAR = 1_000_000
 DROP, DOUBT, KEEP = 0, 1, 2
+#: Verdicts whose text is looked up in the host's repeats.
+JUDGED = (DOUBT, KEEP)
+_STEP = 1 << 20
 
 #: Element names by their role in a page.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -122,30 +133,114 @@ def blocks(page: str | None) -> list[tuple[int, bool, str]]:
     return out
 
 
-def repeated(pages: DataFrame) -> DataFrame:
-    """(page, block, places): first tokens of the runs of RUN tokens (or of whole shorter blocks) that another distinct page of the host has.
+def _tokens(text: str) -> np.ndarray:
+    """A 64-bit hash of each token between single blanks; long texts in pieces cut between tokens."""
+    raw, out, at = text.encode("utf-8", "surrogatepass"), [], 0
+    while at <= len(raw):
+        end = len(raw) if len(raw) - at <= _STEP else raw.rfind(b" ", at, at + _STEP)
+        end = raw.find(b" ", at) if end < 0 else end
+        end = len(raw) if end < 0 else end
+        x = np.frombuffer(raw, np.uint8, end - at, at)
+        up, down = text_hash._power(len(x) + 1)
+        cut = np.flatnonzero(x == 32)
+        start, stop = np.concatenate([[0], cut + 1]), np.concatenate([cut, [len(x)]])
+        total = np.zeros(len(x) + 1, dtype=np.uint64)
+        np.cumsum((x.astype(np.uint64) + np.uint64(1)) * up[: len(x)], dtype=np.uint64, out=total[1:])
+        out.append(text_hash.mix((total[stop] - total[start]) * down[start] + (stop - start).astype(np.uint64)))
+        at = end + 1
+    return np.concatenate(out)
+
+
+def _rolled(t: np.ndarray, k: int) -> np.ndarray:
+    """A hash of every k consecutive tokens."""
+    up, down = text_hash._power(len(t) + 1)
+    total = np.zeros(len(t) + 1, dtype=np.uint64)
+    np.cumsum(t * up[: len(t)], dtype=np.uint64, out=total[1:])
+    return text_hash.mix((total[k:] - total[: len(t) - k + 1]) * down[: len(t) - k + 1] + np.uint64(k))
 
-    ``pages``: host, page (hash of the html), b (array of (verdict, heading, text)).
+
+def windows(found: list[tuple[int, bool, str]], host: int) -> Iterator[tuple[int, bool, np.ndarray, np.ndarray]]:
+    """(block, short, anchors, heads) of each judged block: the hash of every RUN tokens, and the least hash of GRAM tokens among them.
+
+    Equal heads have equal anchors, and neighbouring heads mostly share theirs, so anchors are few; both are salted with the host.
     """
-    doubt = pages.select("host", "page", F.posexplode("b").alias("block", "x")).where(F.col("x.verdict") == DOUBT).dropDuplicates(["page", "block"])
-    tokens = doubt.select("host", "page", "block", F.split("x.text", " ").alias("t"))
-    places = F.sequence(F.lit(0), F.greatest(F.size("t") - RUN, F.lit(0)))
-    heads = tokens.select("host", "page", "block", F.explode(F.transform(places, lambda i: F.struct(i.alias("at"), F.xxhash64(F.slice("t", i + 1, RUN)).alias("head")))).alias("s")).select("host", "page", "block", "s.*")
-    shared = heads.groupBy("host", "head").agg(F.min("page").alias("a"), F.max("page").alias("z")).where("a <> z").select("host", "head")
-    return heads.join(shared, ["host", "head"]).groupBy("page", "block").agg(F.collect_set("at").alias("places"))
+    salt = text_hash.mix(np.array([host], np.int64).view(np.uint64))
+    for i, (verdict, _, text) in enumerate(found):
+        if verdict not in JUDGED:
+            continue
+        t = _tokens(text)
+        if len(t) >= RUN:
+            yield i, False, text_hash.mix(sliding_window_view(_rolled(t, GRAM), RUN - GRAM + 1).min(axis=1) + salt), text_hash.mix(_rolled(t, RUN) + salt)
+        elif verdict == DOUBT:
+            whole = text_hash.mix(_rolled(t, len(t)) + salt)
+            yield i, True, whole, whole
 
 
-def _assemble(b: list[dict], covered: dict[int, set[int]]) -> str:
-    sure = any(x["verdict"] == KEEP for x in b)
+def _page(found: list[tuple[int, bool, str]]) -> int:
+    return int.from_bytes(hashlib.blake2b("\n".join(x[2] for x in found).encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
+
+
+def _near(df: DataFrame, most: int) -> DataFrame:
+    """df as the small side of a join, if it is small."""
+    return F.broadcast(df) if df.count() <= most else df
+
+
+def repeated(rows: DataFrame) -> DataFrame:
+    """(id, covers): of each page with boilerplate its array of (block, at): where RUN tokens (or a whole shorter block) start that the host repeats.
+
+    ``rows``: site (hash of the host; null: no host), id (hash of the html), html.
+    """
+
+    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            pages, anchors = [], []
+            for site, t in zip(b.column(0).to_pylist(), b.column(2), strict=True):
+                found = blocks(t.as_py())
+                w = [x[2] for x in windows(found, site)]
+                pages.append(_page(found))
+                anchors.append(np.unique(np.concatenate(w)).view(np.int64) if w else np.zeros(0, np.int64))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(pages, pa.int64()), pa.array(anchors, pa.list_(pa.int64()))], names=["site", "id", "page", "anchors"])
+
+    known = rows.where("site is not null").select("site", "id", "html")
+    sketches = common.materialize(known.mapInArrow(sketch, "site long, id long, page long, anchors array<long>"), "page-sketches")
+    sites = sketches.select("site", "page").distinct().groupBy("site").agg(F.count(F.lit(1)).alias("texts"))
+    each = sketches.select("site", "id", "page", F.explode("anchors").alias("anchor"))
+    hot = common.materialize(each.groupBy("anchor").agg(F.min("page").alias("a"), F.max("page").alias("z")).where("a <> z").select("anchor"), "page-anchors")
+    doubted = common.materialize(each.join(_near(hot, MOST_NEAR), "anchor").groupBy("site", "id", "page").agg(F.collect_set("anchor").alias("hot")), "page-candidates")
+
+    def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[list] = [[], [], []]
+            for site, hot_, t in zip(b.column(0).to_pylist(), b.column(3), b.column(4), strict=True):
+                found, wanted = blocks(t.as_py()), np.array(hot_.as_py(), np.int64).view(np.uint64)
+                heads = []
+                for i, short, anchors, h in windows(found, site):
+                    at = np.flatnonzero(np.isin(anchors, wanted))
+                    heads += [{"block": i, "short": short, "at": int(k), "head": int(x)} for k, x in zip(at, h[at].view(np.int64), strict=True)]
+                out[0].append(heads)
+                out[1].append("\n".join(x[2] for x in found))
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(out[0], pa.list_(place)), pa.array(out[1], pa.string())], names=["site", "id", "page", "heads", "text"])
+
+    place = pa.struct([("block", pa.int32()), ("short", pa.bool_()), ("at", pa.int32()), ("head", pa.int64())])
+    pages = known.join(_near(doubted, MOST_NEAR // 8), ["site", "id"]).select("site", "id", "page", "hot", "html")
+    read = common.materialize(pages.mapInArrow(places, "site long, id long, page long, heads array<struct<block:int,short:boolean,at:int,head:long>>, text string"), "page-heads")
+    classes = chosen_path.join(read.select("page", "text").groupBy("page").agg(F.first("text").alias("text")), "page", "text").select("page", F.coalesce("class_id", "page").alias("class"))
+    classes = common.materialize(classes.dropDuplicates(["page"]), "page-classes")
+    heads = read.select("site", "id", "page", F.inline("heads"))
+    count = heads.select("site", "short", "head", "page").distinct().join(_near(classes, MOST_NEAR), "page").groupBy("site", "short", "head", "class").agg(F.count(F.lit(1)).alias("n"))
+    count = count.groupBy("site", "short", "head").agg(F.count(F.lit(1)).alias("classes"), F.sum("n").alias("pages")).where(F.col("classes") >= PAGES).join(sites, "site")
+    shared = count.where(F.when(F.col("short"), F.col("pages") >= SHORT_SHARE * F.col("texts")).otherwise(F.col("classes") >= SHARE * F.col("texts")))
+    shared = common.materialize(shared.select("head", "short"), "page-repeats")
+    found = heads.join(_near(shared, MOST_NEAR), ["head", "short"]).groupBy("id", "block").agg(F.sort_array(F.collect_set("at")).alias("at"))
+    return found.groupBy("id").agg(F.collect_list(F.struct("block", "at")).alias("covers"))
+
+
+def _assemble(b: list[tuple[int, bool, str]], covered: dict[int, list[int]]) -> str:
     out = []
-    for i, x in enumerate(b):
-        text = x["text"]
-        if x["verdict"] == DOUBT:
-            if sure and not x["heading"]:
-                continue
-            if i in covered:
-                hidden = {p + k for p in covered[i] for k in range(RUN)}
-                text = " ".join(t for k, t in enumerate(text.split(" ")) if k not in hidden)
+    for i, (_, _, text) in enumerate(b):
+        if i in covered:
+            hidden = {p + k for p in covered[i] for k in range(RUN)}
+            text = " ".join(t for k, t in enumerate(text.split(" ")) if k not in hidden)
         if text:
             out.append(text)
     return "\n".join(out)
@@ -155,31 +250,17 @@ def extract(pages: DataFrame, key: str = "page_id", url: str = "url", html: str
     """(key, url, text, n_chars) of every page."""
     common.ship(pages.sparkSession)
     kind = pages.schema[key].dataType.simpleString()
-    host = F.coalesce(F.lower(F.regexp_extract(F.col(url), r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
-    rows = pages.select(F.col(key).alias("key"), F.col(url).alias("url"), host.alias("host"), F.xxhash64(F.coalesce(F.col(html), F.lit("")), F.lit("page")).alias("page"), F.col(html).alias("html"))
-    block = "struct<verdict:int,heading:boolean,text:string>"
-    arrow = pa.list_(pa.struct([("verdict", pa.int32()), ("heading", pa.bool_()), ("text", pa.string())]))
-
-    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            found = [blocks(t.as_py()) for t in b.column(4)]
-            doubt = [any(x[0] == DOUBT for x in f) for f in found]
-            whole = [None if d else "\n".join(x[2] for x in f) for f, d in zip(found, doubt, strict=True)]
-            rest = [[{"verdict": x[0], "heading": x[1], "text": x[2]} for x in f] if d else None for f, d in zip(found, doubt, strict=True)]
-            yield pa.RecordBatch.from_arrays([*b.columns[:4], pa.array(whole, pa.string()), pa.array(rest, arrow)], names=["key", "url", "host", "page", "text", "b"])
-
-    parsed = common.materialize(rows.mapInArrow(read, f"key {kind}, url string, host string, page long, text string, b array<{block}>"), "blocks")
-    doubtful = parsed.where("b is not null")
-    covers = repeated(doubtful).groupBy("page").agg(F.collect_list(F.struct("block", "places")).alias("covers"))
-    doubtful = doubtful.select("key", "url", "page", "b").join(covers, "page", "left").select("key", "url", "b", "covers")
+    host = F.lower(F.regexp_extract(F.col(url), r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1))
+    site = F.when(F.length(host) > 0, F.xxhash64(host))
+    rows = pages.select(F.col(key).alias("key"), F.col(url).alias("url"), site.alias("site"), F.xxhash64(F.coalesce(F.col(html), F.lit("")), site).alias("id"), F.col(html).alias("html"))
+    covers = common.materialize(repeated(rows), "page-covers")
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            text = [_assemble(x, {c["block"]: set(c["places"]) for c in cov or []}) for x, cov in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)]
+            text = [_assemble(blocks(t.as_py()), {c["block"]: c["at"] for c in cov or []}) for t, cov in zip(b.column(2), b.column(3).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([*b.columns[:2], pa.array(text, pa.string())], names=["key", "url", "text"])
 
-    decided = doubtful.mapInArrow(decide, f"key {kind}, url string, text string")
-    out = parsed.where("b is null").select("key", "url", "text").unionByName(decided)
+    out = rows.join(_near(covers, MOST_NEAR // 8), "id", "left").select("key", "url", "html", "covers").mapInArrow(decide, f"key {kind}, url string, text string")
     return out.select(F.col("key").alias(key), F.col("url").alias(url), "text", F.char_length("text").cast("long").alias("n_chars"))
 
 

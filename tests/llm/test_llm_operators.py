@@ -130,6 +130,15 @@ def test_main_text_by_structure_and_by_repeats(spark):
     assert page_text.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_repeats_within_articles_go(spark):
+    run = lambda p, n: " ".join(f"{p}{i}" for i in range(n))
+    page = lambda k: f"<article><p>{run(f'a{k}_', 30)} {run('same', 14)} {run(f'z{k}_', 9)}</p></article><div>{run('foot', 15)} own{k}</div>"
+    rows = [(k, f"http://h/{k}", page(k)) for k in range(4)] + [(9, "http://other/9", page(9))]
+    got = {r["page_id"]: r["text"] for r in page_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[k] == f"{run(f'a{k}_', 30)} {run(f'z{k}_', 9)}\nown{k}" for k in range(4))
+    assert got[9] == f"{run('a9_', 30)} {run('same', 14)} {run('z9_', 9)}\n{run('foot', 15)} own9"
+
+
 def test_phrases_equal_brute_force(spark, edge, none):
     items = [(1, "Beta gamma, delta"), (2, "the of wort the of wort the of wort the of wort"), (3, None), (4, "zzz"), (None, "one")]
     bench = spark.createDataFrame(items, "item_id long, text string")
