@@ -4,8 +4,8 @@ A page is read into blocks.  Structure drops menus, headers, footers, sidebars,
 styles wherever they stand.  All other text (sure text within article or main or a container named like content, and doubtful text) goes
 through the host's suffix order: a substring of RUN or more tokens that stands in at least PAGES distinct texts of the host, and in SHARE
 of them, is boilerplate.  The order is needed only to depth RUN: the stretches of equal heads of RUN tokens make up the maximal repeats, so
-no host is a single task.  Heads are compared only where their anchor (the least hash of GRAM tokens among them) stands in two texts of the
-host, which no repeat can miss.  Near copies (similarity 0.8 of the texts, as in chosen_path) count as one text, so versions of an article
+no host is a single task.  Heads are compared only where their anchor (the least hash of GRAM tokens among them) stands in as many texts of
+the host, which no repeat can miss.  Near copies (similarity 0.8 of the texts, as in chosen_path) count as one text, so versions of an article
 do not erase each other.  Covered tokens are removed and the unique runs stay.
 
 Defined cases: null and empty html give an empty text; copies of a page count as one; doubtful blocks shorter than RUN tokens are compared
@@ -206,7 +206,10 @@ def repeated(rows: DataFrame) -> DataFrame:
     sites = sketches.select("site", "page").distinct().groupBy("site").agg(F.count(F.lit(1)).alias("texts"))
     each = sketches.select("site", "id", "page", F.explode("anchors").alias("anchor"))
     hot = common.materialize(each.groupBy("anchor").agg(F.min("page").alias("a"), F.max("page").alias("z")).where("a <> z").select("anchor"), "page-anchors")
-    doubted = common.materialize(each.join(_near(hot, MOST_NEAR), "anchor").groupBy("site", "id", "page").agg(F.collect_set("anchor").alias("hot")), "page-candidates")
+    often = each.join(_near(hot, MOST_NEAR), "anchor").select("site", "anchor", "page").distinct().groupBy("site", "anchor").agg(F.count(F.lit(1)).alias("n"))
+    often = often.join(sites, "site").where((F.col("n") >= PAGES) & (F.col("n") >= SHARE * F.col("texts")))  # at least as many texts as classes
+    often = common.materialize(often.select("anchor"), "page-often")
+    doubted = common.materialize(each.join(_near(often, MOST_NEAR), "anchor").groupBy("site", "id", "page").agg(F.collect_set("anchor").alias("hot")), "page-candidates")
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:

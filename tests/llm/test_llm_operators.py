@@ -139,6 +139,19 @@ def test_repeats_within_articles_go(spark):
     assert got[9] == f"{run('a9_', 30)} {run('same', 14)} {run('z9_', 9)}\n{run('foot', 15)} own9"
 
 
+def test_versions_of_a_page_and_chance_phrases_stay(spark):
+    run = lambda p, n: " ".join(f"{p}{i}" for i in range(n))
+    rows = [(k, f"http://v/{k}", f"<div>{run('w', 80)} of day {k}</div><div>Summary</div>") for k in range(5)]
+    rows += [(10 + k, f"http://p/{k}", f"<div>Summary</div><div>{run(f'o{k}_', 20)} {run('phrase', 9)} {run(f'q{k}_', 20)}</div>" if k < 4 else f"<div>{run(f'o{k}_', 40)}</div>") for k in range(9)]
+    rows += [(20 + k, f"http://big/{k}", f"<p>{run(f'b{k}_', 20)} {run('rare', 13) if k < 4 else ''} {run('menu', 13)}</p>") for k in range(100)]
+    rows += [(200 + k, None, f"<p>{run('same', 20)} {run(f'c{k}_', 20)}</p>") for k in range(3)]
+    got = {r["page_id"]: r["text"] for r in page_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[k] == f"{run('w', 80)} of day {k}\nSummary" for k in range(5))
+    assert all(got[10 + k] == f"Summary\n{run(f'o{k}_', 20)} {run('phrase', 9)} {run(f'q{k}_', 20)}" for k in range(4))
+    assert all(got[20 + k] == f"{run(f'b{k}_', 20)}{' ' + run('rare', 13) if k < 4 else ''}" for k in range(100))
+    assert all(got[200 + k] == f"{run('same', 20)} {run(f'c{k}_', 20)}" for k in range(3))
+
+
 def test_phrases_equal_brute_force(spark, edge, none):
     items = [(1, "Beta gamma, delta"), (2, "the of wort the of wort the of wort the of wort"), (3, None), (4, "zzz"), (None, "one")]
     bench = spark.createDataFrame(items, "item_id long, text string")
