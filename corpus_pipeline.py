@@ -11,11 +11,29 @@ from pyspark.sql import functions as F
 from sealed_sql.llm import chosen_path, common, language_bits, phrase_index, piece_bpe
 
 
+#: A text fits a language if its score is at least OWN times the score that all but RARE of the language's labelled rows reach.
+OWN, RARE = 0.2, 0.01
+#: ... and at least so many standard deviations of the filter's false positives on a text of a single n-gram, the least steady one.
+SPREAD = 6
+
+
+def least_scores(found: DataFrame, filters: language_bits.Filters) -> dict[str, float]:
+    """The threshold of each learned language, from all labelled rows that are taken for their own language."""
+    own = found.where(F.col("lang").cast("string") == F.col("lang_pred")).groupBy("lang_pred").agg(F.percentile_approx("score", RARE, 10_000).alias("q"))
+    own = {r["lang_pred"]: OWN * r["q"] for r in own.collect()}  # a row per language
+    noise = {lang: SPREAD * float(rate) ** 0.5 for lang, rate in zip(filters.langs, filters.rate, strict=True)}
+    return {lang: max(own.get(lang, max(own.values(), default=0.0)), noise[lang]) for lang in filters.langs}
+
+
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which a learned language is found; texts without letters and texts that fit no language go."""
+    """Documents that fit a learned language; texts without letters and texts whose score is under the language's threshold go."""
     filters = language_bits.learn(docs.where(~language_bits.is_held_out("doc_id")), "text", "lang", "doc_id")
-    found = language_bits.identify(docs, filters, "text")
-    return found.where((F.col("lang_pred") != "und") & (F.col("score") > 0)).select(*docs.columns)
+    found = common.materialize(language_bits.identify(docs, filters, "text"), "languages")
+    least = least_scores(found, filters)
+    if not least:
+        return docs.limit(0)
+    table = F.create_map(*[x for lang, score in least.items() for x in (F.lit(lang), F.lit(score))])
+    return found.where((F.col("lang_pred") != "und") & (F.col("score") > 0) & (F.col("score") >= F.element_at(table, F.col("lang_pred")))).select(*docs.columns)
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,5 +1,6 @@
 """Corpus operators: defined edge cases, and brute-force versions on small tables."""
 
+import base64
 import collections
 import gzip
 import hashlib
@@ -185,6 +186,17 @@ def test_languages_are_learned_and_held_out(spark, edge, none, docs):
     assert language_bits.identify(edge, empty).where("lang_pred <> 'und'").count() == 0 and language_bits.identify(none, filters).count() == 0
 
 
+def test_noise_and_foreign_scripts_leave_the_pipeline(spark, docs):
+    rng = random.Random(4)
+    noise = []
+    for n in (100, 500, 2_000, 10_000):
+        for _ in range(4):
+            noise += [base64.b64encode(rng.randbytes(n)).decode()[:n], "".join(chr(rng.randrange(0x4E00, 0x9000)) for _ in range(n)), "".join(rng.choice("абвгдежзиклмнопрст ") for _ in range(n)), rng.randbytes(n // 2).hex()]
+    rows = docs + [(100_000 + i, t, None, "s") for i, t in enumerate(noise)]
+    kept = {r["doc_id"] for r in corpus_pipeline.keep_known_languages(spark, spark.createDataFrame(rows, SCHEMA), SF).collect()}
+    assert kept == {d[0] for d in docs if re.search(r"[^\W\d_]", d[1] or "")}
+
+
 def _classes(rows):
     by = collections.defaultdict(list)
     for d, t, *_ in rows:
