@@ -62,7 +62,8 @@ def grams(text: str) -> Iterator[np.ndarray]:
 
 
 def slots(h: np.ndarray) -> list[np.ndarray]:
-    return [((h >> np.uint64(20 * i)) ^ (h << np.uint64(7 * i))) & np.uint64(SLOTS - 1) for i in range(HASHES)]
+    """HASHES independent slots of each hash: disjoint ranges of its bits (21 each)."""
+    return [(h >> np.uint64(21 * i)) & np.uint64(SLOTS - 1) for i in range(HASHES)]
 
 
 @dataclass

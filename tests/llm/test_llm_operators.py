@@ -10,6 +10,7 @@ import re
 import zlib
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -186,6 +187,14 @@ def test_languages_are_learned_and_held_out(spark, edge, none, docs):
     assert language_bits.identify(edge, empty).where("lang_pred <> 'und'").count() == 0 and language_bits.identify(none, filters).count() == 0
 
 
+def test_false_positives_of_the_language_filter_are_as_assumed():
+    rng = np.random.default_rng(1)
+    known = rng.integers(0, 2**63, 50_000, dtype=np.uint64) * np.uint64(2) + rng.integers(0, 2, 50_000, dtype=np.uint64)
+    filters = language_bits.Filters.build(["a"], [known])
+    absent = rng.integers(0, 2**63, 1_000_000, dtype=np.uint64) * np.uint64(2)
+    assert filters.languages(known).all() and 0.7 < filters.languages(absent).astype(bool).mean() / filters.rate[0] < 1.4
+
+
 def test_noise_and_foreign_scripts_leave_the_pipeline(spark, docs):
     rng = random.Random(4)
     noise = []
