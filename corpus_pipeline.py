@@ -28,8 +28,8 @@ def least_scores(found: DataFrame, filters: language_bits.Filters) -> dict[str,
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that fit a learned language; texts without letters and texts whose score is under the language's threshold go."""
     filters = language_bits.learn(docs.where(~language_bits.is_held_out("doc_id")), "text", "lang", "doc_id")
-    found = common.materialize(language_bits.identify(docs, filters, "text"), "languages")
-    least = least_scores(found, filters)
+    least = least_scores(language_bits.identify(docs.where(F.col("lang").isNotNull()).select("lang", "text"), filters, "text"), filters)
+    found = language_bits.identify(docs, filters, "text")
     if not least:
         return docs.limit(0)
     table = F.create_map(*[x for lang, score in least.items() for x in (F.lit(lang), F.lit(score))])
