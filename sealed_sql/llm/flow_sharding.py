@@ -1,33 +1,38 @@
 """Resharding by minimum-cost flow.
 
-From the bytes of the old shards and the capacities of the new ones, a minimum-cost flow (a byte that stays costs 0, one that moves
-costs 1) says how many bytes go from which old to which new shard.  The rows of an old shard stand in blocks; each flow takes the next
-stretch of them, so whole blocks move, and only a block in which two flows meet is divided row by row.  The smallest rows are held
-back and dealt by a second flow into what the large rows left open, so the shards end within about one small row of their capacity.
+The old shards are stored files.  Rows are known by their file and their place in it, so no text is shuffled: a first scan takes the
+sizes, and every BLOCK_ROWS consecutive rows of a file are a block.  From the bytes of the old shards and the capacities of the new ones
+a minimum-cost flow (a byte that stays costs 0, one that moves costs 1) says how many bytes go from which old to which new shard.  Each
+flow takes the next stretch of the old shard's files, so whole stretches of blocks move.  Only the blocks near the cuts between two
+flows are dealt row by row, largest first, to the shard that lacks most, so the shards end within about one small row of each other.
 
-Only blocks with a row that changes its shard are rewritten; the other blocks stay in their files.  Both flows are solved on the
-driver over (old shards x new shards) numbers; everything that grows with rows or blocks is a DataFrame.
+Only files with a row that changes its shard are rewritten; the others stay as they are and are read from where they are.  A rewritten
+stretch is scanned by one task and goes to one shard, so a task writes few files.  The driver solves a flow over (old shards x new
+shards) numbers and deals the rows of a bounded number of blocks (at most NEAR on either side of each cut); everything that grows with
+rows, blocks or files is a DataFrame.
 
 Defined cases: null texts have no bytes and size 1; empty tables give no rows; equal ids, equal texts and repeated rows are rows of
-their own; a row larger than a shard's capacity goes where its middle byte falls.
+their own; columns named shard or slot are replaced; a table that is not stored in files is written to the shared folder first.
 """
 
 from __future__ import annotations
 
+import heapq
 from collections import deque
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from . import common
 
-SHARDS, OLD_SHARDS, BLOCK_ROWS = 8, 8, 1_000
-#: Share of the rows (the smallest) that is held back for the second flow.
-HELD_BACK = 0.4
-#: Blocks up to which their table is broadcast.
-BROADCAST_BLOCKS = 200_000
+SHARDS, OLD_SHARDS, BLOCK_ROWS = 8, 8, 500
+#: Blocks on either side of a cut that may be dealt row by row, as far as the largest row reaches.
+NEAR = 8
+#: Files up to which the table of stretches is broadcast (a few stretches of 24 bytes a file).
+BROADCAST_FILES = 200_000
+_FILE, _ROW = "__file", "__row"
 
 
 def min_cost_flow(supply: dict[int, int], capacity: dict[int, int]) -> dict[tuple[int, int], int]:
@@ -74,102 +79,148 @@ def min_cost_flow(supply: dict[int, int], capacity: dict[int, int]) -> dict[tupl
         room[end[1]] -= most
 
 
-def _shares(total: int, parts: list[int], weights: list[float]) -> dict[int, int]:
-    """Whole numbers that add up to total, in proportion to the weights."""
-    out, before, whole = {}, 0, sum(weights)
-    at = 0.0
-    for p, w in zip(parts, weights, strict=True):
-        at += w
-        end = round(total * at / whole) if whole else 0
-        out[p], before = end - before, end
-    out[parts[-1]] += total - before
-    return out
+def _shares(total: int, parts: list[int]) -> dict[int, int]:
+    """Whole numbers that add up to total, equal but for one."""
+    return {p: total * (k + 1) // len(parts) - total * k // len(parts) for k, p in enumerate(parts)}
+
+
+def stored(docs: DataFrame) -> DataFrame:
+    """docs with the file and the place in it of every row.  Only the whole rows of a scan stand gapless in their files; any other table is written first."""
+    node = docs._jdf.queryExecution().analyzed()
+    while node.getClass().getSimpleName() in ("Project", "SubqueryAlias"):
+        node = node.child()
+    if node.getClass().getSimpleName() != "LogicalRelation":
+        docs = common.materialize(docs, "unsharded")
+    return docs.select("*", F.col("_metadata.file_path").alias(_FILE), F.col("_metadata.row_index").alias(_ROW))
+
 
+def file_shard(path: Column, shards: int = OLD_SHARDS) -> Column:
+    """An old layout: files dealt by name."""
+    return F.pmod(F.crc32(F.element_at(F.split(path, "/"), -1).cast("binary")), F.lit(shards)).cast("int")
 
-def _intervals(flow: dict[tuple[int, int], int], olds: list[int]) -> Column:
-    """Map from old shard to its stretches (until, shard): what stays first, then the transfers."""
-    entries = []
+
+def folder_shard(path: Column) -> Column:
+    """The layout that this operator and ``partitionBy("shard")`` write: shard=3/..."""
+    return F.regexp_extract(path, r"/shard=(\d+)/", 1).cast("int")
+
+
+def _cuts(flow: dict[tuple[int, int], int], olds: list[int]) -> dict[int, list[tuple[int, int]]]:
+    """Per old shard the stretches (end byte, new shard) in order: what stays first, then the transfers."""
+    out = {}
     for i in olds:
         at, steps = 0, []
         for j in sorted({j for a, j in flow if a == i}, key=lambda j: (j != i, j)):
             at += flow[i, j]
-            steps.append(F.struct(F.lit(at).cast("long").alias("until"), F.lit(j).alias("shard")))
-        entries += [F.lit(i), F.array(*steps) if steps else F.lit(None).cast("array<struct<until:bigint,shard:int>>")]
-    return F.create_map(*entries)
-
-
-def _place(rows: DataFrame, flow: dict[tuple[int, int], int], olds: list[int]) -> DataFrame:
-    """Add shard: the stretch in which the row's middle byte stands, counting bytes over the blocks of its old shard."""
-    blocks = rows.groupBy("old", "block").agg(F.sum("size").alias("b"))
-    few = blocks.count() <= BROADCAST_BLOCKS
-    before = W.partitionBy("old").orderBy("block").rowsBetween(W.unboundedPreceding, -1)
-    blocks = blocks.select("old", "block", F.coalesce(F.sum("b").over(before), F.lit(0)).alias("base"))
-    inside = W.partitionBy("old", "block").orderBy(F.desc("size"), "key", "rk", "dup").rowsBetween(W.unboundedPreceding, -1)
-    rows = rows.withColumn("ahead", F.coalesce(F.sum("size").over(inside), F.lit(0))).join(F.broadcast(blocks) if few else blocks, ["old", "block"])
-    middle = F.col("base") + F.col("ahead") + F.col("size") / 2
-    steps = F.element_at(_intervals(flow, olds), F.col("old"))
-    hit = F.filter(steps, lambda s: middle <= s["until"])
-    shard = F.coalesce(F.get(hit, 0)["shard"], F.element_at(steps, -1)["shard"])
-    return rows.withColumn("shard", shard).drop("ahead", "base")
-
-
-def plan(docs: DataFrame, old: Column, key: str = "doc_id", text: str = "text", shards: int = SHARDS) -> DataFrame:
-    """(key, rk, dup, size, old, block, shard): the new shard of every row, near equal in bytes, with the fewest bytes moved."""
-    size = F.coalesce(F.octet_length(text), F.lit(0)).cast("long") + 1
-    rows = docs.select(F.col(key).alias("key"), common.row_key(text).alias("rk"), size.alias("size"), old.cast("int").alias("old"))
-    rows = rows.withColumn("dup", F.row_number().over(W.partitionBy("key", "rk").orderBy("old")))
-    head = rows.agg(F.count(F.lit(1)), F.percentile_approx("size", HELD_BACK, 10_000), F.sum("size")).first()
-    n, small, total = head[0], head[1] or 0, head[2] or 0
-    blocks = max(1, n // BLOCK_ROWS)
-    rows = rows.withColumn("block", F.pmod(F.xxhash64("key", "rk"), F.lit(blocks)).cast("int"))
-    rows = common.materialize(rows, "rows")
-    sums = rows.groupBy("old").agg(F.sum(F.when(F.col("size") > small, F.col("size"))).alias("large"), F.sum(F.when(F.col("size") <= small, F.col("size"))).alias("little")).collect()  # a row per old shard
-    olds, news = sorted(r["old"] for r in sums), list(range(shards))
-    if not olds:
-        return rows.withColumn("shard", F.lit(0))
-    large, little = ({r["old"]: r[k] or 0 for r in sums} for k in ("large", "little"))
-    goal = _shares(total, news, [1.0] * shards)
-    first = min_cost_flow(large, _shares(sum(large.values()), news, [1.0] * shards))
-    placed = common.materialize(_place(rows.where(F.col("size") > small), first, olds), "placed")
-    have = {r["shard"]: r["b"] for r in placed.groupBy("shard").agg(F.sum("size").alias("b")).collect()}  # a row per new shard
-    open_ = [max(0.0, float(goal[j] - have.get(j, 0))) for j in news]
-    second = min_cost_flow(little, _shares(sum(little.values()), news, open_ if sum(open_) else [1.0] * shards))
-    return placed.unionByName(_place(rows.where(F.col("size") <= small), second, olds))
-
-
-def with_slots(placed: DataFrame) -> DataFrame:
-    """Add slot: 0, 1, ... within each shard, by old shard, block and size."""
-    each = placed.groupBy("shard", "old", "block").agg(F.count(F.lit(1)).alias("n"))
-    before = W.partitionBy("shard").orderBy("old", "block").rowsBetween(W.unboundedPreceding, -1)
-    each = each.select("shard", "old", "block", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-    inside = W.partitionBy("shard", "old", "block").orderBy(F.desc("size"), "key", "rk", "dup")
-    return placed.withColumn("in_block", F.row_number().over(inside)).join(each, ["shard", "old", "block"]).withColumn("slot", (F.col("base") + F.col("in_block") - 1).cast("long")).drop("base", "in_block")
-
-
-def reshard(docs: DataFrame, old: Column, folder: str, key: str = "doc_id", text: str = "text", shards: int = SHARDS) -> DataFrame:
-    """The rows of docs with shard and slot.  Affected blocks are rewritten under folder (one sub-folder a shard) and read back; the rows of
-    the others come from where they are."""
-    spark = docs.sparkSession
-    placed = common.materialize(with_slots(plan(docs, old, key, text, shards)), "shard-plan")
-    touched = placed.groupBy("old", "block").agg(F.max((F.col("old") != F.col("shard")).cast("int")).alias("t"))
-    placed = placed.join(touched, ["old", "block"]).select(F.col("key").alias("__k"), F.col("rk").alias("__r"), F.col("dup").alias("__d"), "shard", "slot", (F.col("t") == 1).alias("moved"))
-    rows = docs.withColumn("__r", common.row_key(text)).withColumn("__k", F.col(key))
-    rows = rows.withColumn("__d", F.row_number().over(W.partitionBy("__k", "__r").orderBy(old.cast("int"))))
-    keys = [rows[c].eqNullSafe(placed[c]) for c in ("__k", "__r", "__d")]
-    all_rows = rows.join(placed, [*keys]).select(*[rows[c] for c in docs.columns], "shard", "slot", "moved")
-    all_rows.where("moved").drop("moved").sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(folder)
-    kept = all_rows.where("not moved").drop("moved")
-    fields = T.StructType([*docs.schema.fields, T.StructField("slot", T.LongType()), T.StructField("shard", T.IntegerType())])
-    return spark.read.schema(fields).parquet(folder).select(*kept.columns).unionByName(kept)
+            steps.append((at, j))
+        out[i] = steps
+    return out
+
+
+def _by_old(values: dict[int, list], kind: str) -> Column:
+    """A literal array per old shard."""
+    return F.element_at(F.create_map(*[x for i, v in values.items() for x in (F.lit(i), F.array(*map(F.lit, v)).cast(f"array<{kind}>"))]), F.col("old"))
+
+
+def deal(rows: list[tuple[int, int, int]], need: dict[int, int]) -> list[int]:
+    """New shard of each row (old shard, size, order): largest first; a row stays if its shard has room for it, else the neediest gets it."""
+    out, left = [0] * len(rows), dict(need)
+    heap = [(-n, j) for j, n in left.items()]
+    heapq.heapify(heap)
+    for k in sorted(range(len(rows)), key=lambda k: (-rows[k][1], rows[k][2])):
+        old, size, _ = rows[k]
+        if left.get(old, -1) >= size:
+            j = old
+        else:
+            while -heap[0][0] != left[heap[0][1]]:  # entries of shards that have got rows since
+                heapq.heapreplace(heap, (-left[heap[0][1]], heap[0][1]))
+            j = heap[0][1]
+        out[k] = j
+        left[j] -= size
+    return out
 
 
-def source_shard(column: str = "source", shards: int = OLD_SHARDS) -> Column:
-    """An old layout by source: as uneven as the sources are."""
-    return F.pmod(F.xxhash64(F.coalesce(F.col(column).cast("string"), F.lit(""))), F.lit(shards)).cast("int")
+def plan(docs: DataFrame, old: Callable[[Column], Column] = file_shard, text: str = "text", shards: int = SHARDS) -> tuple[DataFrame, DataFrame, DataFrame, dict]:
+    """(rows, files, singles, report) for ``stored`` rows.
+
+    files: file, whether it is touched, and its stretches (from row, old, shard, first slot).  singles: file, row, shard and slot of the
+    rows that are dealt one by one.  report: bytes of each new shard, and bytes moved against the least possible.
+    """
+    spark = docs.sparkSession
+    rows = docs.select(_FILE, _ROW, (F.coalesce(F.octet_length(text), F.lit(0)).cast("long") + 1).alias("size"))
+    rows = common.materialize(rows, "row-sizes")
+    blocks = rows.groupBy(_FILE, F.floor(F.col(_ROW) / BLOCK_ROWS).cast("long").alias("block")).agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("n"), F.max("size").alias("top"))
+    blocks = common.materialize(blocks.withColumn("old", F.coalesce(old(F.col(_FILE)), F.lit(0))), "blocks")
+    head = blocks.agg(F.sum("bytes"), F.count(F.lit(1)), F.max("top")).first()
+    news, nothing = list(range(shards)), spark.createDataFrame([], f"{_FILE} string, {_ROW} long, shard int, slot long")
+    sums = {r["old"]: r["b"] for r in blocks.groupBy("old").agg(F.sum("bytes").alias("b")).collect()}  # a row per old shard
+    if not sums:
+        return rows, spark.createDataFrame([], f"{_FILE} string, touched boolean, stretches array<struct<start:long,shard:int,slot:long>>"), nothing, {"bytes": {}, "moved": 0, "least": 0}
+    total, count, top = head
+    olds, goal = sorted(sums), _shares(total, news)
+    cuts = _cuts(min_cost_flow(sums, goal), olds)
+    reach = min(top, NEAR * max(1, total // count))
+
+    # bytes before each file of its old shard, then before each block of its file: no window holds more than files of a shard or blocks of a file
+    files = blocks.groupBy("old", _FILE).agg(F.sum("bytes").alias("bytes"))
+    files = files.select(_FILE, F.coalesce(F.sum("bytes").over(W.partitionBy("old").orderBy(_FILE).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("ahead"))
+    inside = F.coalesce(F.sum("bytes").over(W.partitionBy(_FILE).orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    at = blocks.withColumn("inside", inside).join(files, _FILE).withColumn("at", F.col("ahead") + F.col("inside")).drop("ahead", "inside")
+    ends = _by_old({i: [e for e, _ in s] for i, s in cuts.items()}, "bigint")
+    to = _by_old({i: [j for _, j in s] for i, s in cuts.items()}, "int")
+    inner = _by_old({i: [e for e, _ in s[:-1]] for i, s in cuts.items()}, "bigint")
+    middle = F.col("at") + F.col("bytes") / 2
+    shard = F.get(to, F.least(F.size(F.filter(ends, lambda e: e < middle)), F.size(ends) - 1))
+    near = F.exists(inner, lambda e: (e >= F.col("at") - reach) & (e <= F.col("at") + F.col("bytes") + reach))
+    at = common.materialize(at.select(_FILE, "block", "old", "bytes", "n", shard.alias("shard"), near.alias("near")), "placed-blocks")
+
+    # rows near the cuts: at most (old + new shards) cuts of 2 * NEAR + 2 blocks or so
+    have = {r["shard"]: r["b"] for r in at.where("not near").groupBy("shard").agg(F.sum("bytes").alias("b")).collect()}  # a row per new shard
+    keyed = rows.withColumn("block", F.floor(F.col(_ROW) / BLOCK_ROWS).cast("long"))
+    few = keyed.join(F.broadcast(at.where("near").select(_FILE, "block", "old")), [_FILE, "block"]).select(_FILE, _ROW, "old", "size").orderBy("old", _FILE, _ROW).collect()
+    dealt = deal([(r["old"], r["size"], k) for k, r in enumerate(few)], {j: goal[j] - have.get(j, 0) for j in news})
+    whole = at.where("not near").groupBy("shard", "old", _FILE).agg(F.sum("n").alias("n"))
+    counts = {r["shard"]: r["n"] for r in whole.groupBy("shard").agg(F.sum("n").alias("n")).collect()}  # a row per new shard
+    singles, report = [], {"bytes": {j: have.get(j, 0) for j in news}}
+    for r, j in zip(few, dealt, strict=True):
+        singles.append((r[_FILE], r[_ROW], j, counts.get(j, 0)))
+        counts[j] = counts.get(j, 0) + 1
+        report["bytes"][j] += r["size"]
+    moved = at.where("not near and old <> shard").agg(F.sum("bytes")).first()[0] or 0
+    report |= {"moved": moved + sum(r["size"] for r, j in zip(few, dealt, strict=True) if r["old"] != j), "least": total - sum(min(sums.get(j, 0), goal[j]) for j in news)}
+
+    # first slots: before each file of its shard, then before each stretch of the file
+    base = whole.select("shard", _FILE, F.coalesce(F.sum("n").over(W.partitionBy("shard").orderBy("old", _FILE).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("base"))
+    before = F.coalesce(F.sum("n").over(W.partitionBy(_FILE, "shard").orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    steps = at.where("not near").withColumn("within", before).withColumn("last", F.lag(F.struct("block", "shard")).over(W.partitionBy(_FILE).orderBy("block")))
+    steps = steps.where(F.col("last").isNull() | (F.col("last.block") != F.col("block") - 1) | (F.col("last.shard") != F.col("shard"))).join(base, ["shard", _FILE])
+    steps = steps.groupBy(_FILE).agg(F.sort_array(F.collect_list(F.struct((F.col("block") * BLOCK_ROWS).alias("start"), "shard", (F.col("base") + F.col("within")).alias("slot")))).alias("stretches"))
+    singles = spark.createDataFrame(singles, nothing.schema) if singles else nothing
+    moving = at.where("not near and old <> shard").select(_FILE).unionByName(singles.withColumn("old", F.coalesce(old(F.col(_FILE)), F.lit(0))).where("old <> shard").select(_FILE)).distinct().withColumn("touched", F.lit(True))
+    files = at.select(_FILE).distinct().join(steps, _FILE, "left").join(moving, _FILE, "left").select(_FILE, F.coalesce("touched", F.lit(False)).alias("touched"), "stretches")
+    return rows, common.materialize(files, "stretches"), singles, report
+
+
+def reshard(docs: DataFrame, folder: str, old: Callable[[Column], Column] = file_shard, text: str = "text", shards: int = SHARDS) -> DataFrame:
+    """The rows of docs with shard and slot.  Files with a moving row are rewritten under folder (shard=0/, shard=1/, ...) and read back; the
+    rows of the others come from where they are."""
+    spark = docs.sparkSession
+    docs = stored(docs.drop("shard", "slot"))
+    columns = [F.col(f"`{f.name}`") for f in docs.schema if f.name not in (_FILE, _ROW)]
+    _, files, singles, _ = plan(docs, old, text, shards)
+    files = files.select(F.col(_FILE).alias("__f"), F.col("touched").alias("__t"), F.col("stretches").alias("__s"))
+    single = singles.select(F.col(_FILE).alias("__g"), F.col(_ROW).alias("__r"), F.struct("shard", "slot").alias("__one"))
+    small = files.count() <= BROADCAST_FILES
+    rows = docs.join(F.broadcast(files) if small else files, F.col(_FILE) == F.col("__f"))
+    rows = rows.join(F.broadcast(single), (F.col(_FILE) == F.col("__g")) & (F.col(_ROW) == F.col("__r")), "left")
+    step = F.element_at(F.filter("__s", lambda s: s["start"] <= F.col(_ROW)), -1)
+    rows = rows.withColumn("__step", F.when(F.col("__one").isNull(), step))
+    rows = rows.select(*columns, "__t", F.coalesce("__one.slot", F.col("__step.slot") + F.col(_ROW) - F.col("__step.start")).alias("slot"), F.coalesce("__one.shard", "__step.shard").alias("shard"))
+    rows.where("__t").drop("__t").write.partitionBy("shard").parquet(folder)
+    kept = rows.where("not __t").drop("__t")
+    return spark.read.schema(kept.schema).parquet(folder).select(*[F.col(f"`{c}`") for c in kept.columns]).unionByName(kept)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = common.table(spark, sf_dir, "documents").select("doc_id", "text", "source")
-    out = reshard(docs, source_shard(), common.shared_path(spark, "shards"))
+    out = reshard(common.table(spark, sf_dir, "documents").select("doc_id", "text"), common.shared_path(spark, "shards"))
     size = F.coalesce(F.octet_length("text"), F.lit(0)).cast("long") + 1
     return out.select("doc_id", size.alias("size"), F.crc32(F.coalesce("text", F.lit("")).cast("binary")).alias("text_crc32"), F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))

@@ -8,6 +8,7 @@ import itertools
 import random
 import re
 import zlib
+from pathlib import Path
 
 import duckdb
 import numpy as np
@@ -102,17 +103,64 @@ def test_flows_move_the_fewest_bytes():
         assert moved == total - sum(min(supply.get(j, 0), capacity[j]) for j in capacity)
 
 
-def test_shards_are_near_equal_gapless_and_whole(spark, edge, none, docs):
-    df = spark.createDataFrame(docs, SCHEMA)
-    got = flow_sharding.reshard(df.select("doc_id", "text", "source"), flow_sharding.source_shard(), common.shared_path(spark, "t")).collect()
+def _sharded(rows, text="text"):
     size, slots = collections.Counter(), collections.defaultdict(list)
-    for r in got:
-        size[r["shard"]] += len(r["text"].encode()) + 1
+    for r in rows:
+        size[r["shard"]] += len((r[text] or "").encode()) + 1
         slots[r["shard"]].append(r["slot"])
-    assert max(size.values()) <= 1.05 * min(size.values()) and all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    return size
+
+
+def test_shards_are_near_equal_gapless_and_whole(spark, edge, none, docs):
+    df = spark.createDataFrame(docs, SCHEMA)
+    got = flow_sharding.reshard(df.select("doc_id", "text", "source"), common.shared_path(spark, "t")).collect()
+    size = _sharded(got)
+    assert len(size) == 8 and max(size.values()) <= 1.01 * min(size.values())
     assert sorted((r["doc_id"], r["text"]) for r in got) == sorted((d, t) for d, t, _, _ in docs)
-    assert flow_sharding.reshard(edge, flow_sharding.source_shard(), common.shared_path(spark, "t")).count() == len(EDGE)
-    assert flow_sharding.reshard(none, flow_sharding.source_shard(), common.shared_path(spark, "t")).count() == 0
+    got = flow_sharding.reshard(edge.withColumn("shard", F.lit("x")).withColumn("touched", F.lit(1)).withColumn("a.b", F.lit(2)), common.shared_path(spark, "t"))
+    assert sorted(got.columns) == sorted(["doc_id", "text", "lang", "source", "touched", "a.b", "shard", "slot"]) and len(_sharded(got.collect())) and got.count() == len(EDGE)
+    assert flow_sharding.reshard(none, common.shared_path(spark, "t")).count() == 0
+    some = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").where("doc_id % 3 = 0")  # a scan with gaps
+    assert max((s := _sharded(flow_sharding.reshard(some, common.shared_path(spark, "t")).collect())).values()) <= 1.05 * min(s.values())
+
+
+def test_resharding_moves_few_bytes_and_leaves_other_files_alone(spark, monkeypatch):
+    monkeypatch.setattr(flow_sharding, "BLOCK_ROWS", 10)
+    monkeypatch.setattr(flow_sharding, "NEAR", 2)
+    rng = random.Random(8)
+    rows = [(k, "x" * rng.choice([20, 50, 400, 3000 if k % 97 == 0 else 60]), min(int(rng.expovariate(0.6)), 4)) for k in range(3000)]
+    folder = common.shared_path(spark, "old")
+    spark.createDataFrame(rows, "doc_id long, text string, shard int").repartition(12, "shard", F.expr("doc_id % 6")).write.partitionBy("shard").parquet(folder)
+    before = {p: p.read_bytes() for p in Path(folder.removeprefix("file://")).rglob("*.parquet")}
+    old = spark.read.parquet(folder)
+    _, files, _, report = flow_sharding.plan(flow_sharding.stored(old), flow_sharding.folder_shard)
+    touched = {r["__file"] for r in files.where("touched").collect()}
+    assert 0 < len(touched) < len(before)
+    size = report["bytes"].values()
+    assert max(size) - min(size) <= 60 and report["moved"] <= 1.15 * report["least"]
+    new = common.shared_path(spark, "new")
+    out = flow_sharding.reshard(old, new, flow_sharding.folder_shard)
+    got = out.collect()
+    assert dict(_sharded(got)) == report["bytes"] and sorted((r["doc_id"], r["text"]) for r in got) == sorted((d, t) for d, t, _ in rows)
+    assert {p: p.read_bytes() for p in before} == before
+    rewritten = {r["doc_id"] for r in spark.read.parquet(new).select("doc_id").collect()}
+    in_touched = {r["doc_id"] for r in old.select("doc_id", F.col("_metadata.file_path").alias("f")).collect() if r["f"] in touched}
+    assert rewritten == in_touched
+    stay = {d: s for d, _, s in rows}
+    assert all(r["shard"] == stay[r["doc_id"]] for r in got if r["doc_id"] not in rewritten)
+
+
+def test_dealing_evens_out_large_rows():
+    rng = random.Random(9)
+    rows = [(rng.randrange(3), rng.choice([5, 9, 40, 700]), k) for k in range(800)]
+    total = sum(r[1] for r in rows)
+    goal = flow_sharding._shares(total, list(range(6)))
+    assert sum(goal.values()) == total and max(goal.values()) - min(goal.values()) <= 1
+    have = collections.Counter()
+    for (_, size, _), j in zip(rows, flow_sharding.deal(rows, goal), strict=True):
+        have[j] += size
+    assert max(have.values()) - min(have.values()) <= 10
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var a="<p>x</p>";</script></head><body><header><h1>Site</h1></header><nav><a>Menu</a></nav>
