@@ -1,7 +1,8 @@
 """Main text of HTML pages, with a host's repeated substrings as the judge of doubtful text.
 
-A page is read into blocks.  Structure drops menus, headers, footers, sidebars, notices, adverts, forms, reader comments, scripts and
-styles wherever they stand.  All other text (sure text within article or main or a container named like content, and doubtful text) goes
+A page is read into blocks by a linear scan of its markup.  Structure drops menus, headers, footers, sidebars, notices, adverts, forms,
+reader comments, scripts and styles: by element and role anywhere, by class and id names for block elements alone once inside an article.
+All other text (sure text within article or main or a container named like content, and doubtful text) goes
 through the host's suffix order: a substring of RUN or more tokens that stands in at least PAGES distinct texts of the host, and in SHARE
 of them, is boilerplate.  The order is needed only to depth RUN: the stretches of equal heads of RUN tokens make up the maximal repeats, so
 no host is a single task.  Heads are compared only where their anchor (the least hash of GRAM tokens among them) stands in as many texts of
@@ -10,7 +11,8 @@ do not erase each other.  Covered tokens are removed and the unique runs stay.
 
 Defined cases: null and empty html give an empty text; copies of a page count as one; doubtful blocks shorter than RUN tokens are compared
 whole, and go if SHORT_SHARE of the host's texts have them (shorter sure blocks stay); pages without a host in their url are not compared
-with each other; repeated rows get equal results; unclosed elements end with their parent; very long pages are read whole.
+with each other; repeated rows get equal results; unclosed elements end with their parent, an unclosed tag or comment with the page; an
+article in a form around the page, and main anywhere, are read; very long pages are read whole.
 """
 
 from __future__ import annotations
@@ -18,11 +20,11 @@ from __future__ import annotations
 import hashlib
 import html as entities
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,36 +54,59 @@ CHROME_NAMES = frozenset(
     " skip social sponsor sponsored subscribe subscription tabs toolbar topbar widget widgets".split()
 )
 SURE_NAMES = frozenset("article articlebody content post story entry maincontent bodytext".split())
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>|[^<]+|<", re.S)
-_ATTR = re.compile(r"(?:^|[\s\"'])(class|id|role|hidden|aria-hidden)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+)))?", re.I)
+#: Parts of a name that make "header" the heading of an article, and first parts that tell of a neighbour.
+CONTENT_PARTS = frozenset("article content entry main page post section story".split())
+ABOUT_PARTS = frozenset("has is no not with without".split())
+_TOKEN = re.compile(r"""<!--(?:-?>|.*?(?:--!?>|\Z))|<(/?)([a-zA-Z][^\s/>]*+)((?:=\s*+(?:"[^"]*+"|'[^']*+')?+|[^>=])*+)(?:>|\Z)|<[!?/][^>]*+(?:>|\Z)|[^<]++|<""", re.S)
+_MARKED = re.compile(r"class|id|role", re.I)
+_ATTR = re.compile(r"""([^\s=/"'>][^\s=/>]*+)(?:\s*+=\s*+(?:"([^"]*+)"|'([^']*+)'|([^\s>]*+)))?+""")
 _PARTS = re.compile(r"[a-z]+")
 
 
+def _chrome(token: str, sure: bool) -> bool:
+    """Whether a class or id names something beside the article; within sure text its first or last part has to say so."""
+    parts = _PARTS.findall(token)
+    if not parts or parts[0] in ABOUT_PARTS:
+        return False
+    hits = CHROME_NAMES.intersection(parts if not sure else (parts[0], parts[-1]))
+    return bool(hits - {"header"} if not CONTENT_PARTS.isdisjoint(parts) else hits)
+
+
 def _kind(name: str, attrs: str, inside: int) -> int | None:
     """What an element says about its text; None: nothing."""
     if name in CHROME or (name == "header" and inside != KEEP):
         return DROP
-    if attrs:
+    if attrs and _MARKED.search(attrs):
+        named = name not in ("html", "body", "article", "main", "header") and (inside != KEEP or name in BLOCKS)
         for m in _ATTR.finditer(attrs):
             key, value = m[1].lower(), (m[2] or m[3] or m[4] or "").lower()
             if key == "hidden" or (key == "aria-hidden" and value == "true") or (key == "role" and value in CHROME_ROLES):
                 return DROP
-            if key in ("class", "id") and name not in ("html", "body", "article", "main", "header"):
-                parts = _PARTS.findall(value)
-                if not CHROME_NAMES.isdisjoint(parts):
+            if key in ("class", "id") and named:
+                tokens = value.split()
+                if any(_chrome(t, inside == KEEP) for t in tokens):
                     return DROP
-                if not SURE_NAMES.isdisjoint(parts):
+                if any(not SURE_NAMES.isdisjoint(_PARTS.findall(t)) for t in tokens):
                     return KEEP
             if key == "role" and value in ("main", "article"):
                 return KEEP
     return KEEP if name in SURE else None
 
 
+def _around(stack: list[tuple[str, int]]) -> str:
+    """The element that made the text around it go."""
+    k = len(stack)
+    while k and stack[k - 1][1] == DROP:
+        k -= 1
+    return stack[k][0]
+
+
 def blocks(page: str | None) -> list[tuple[int, bool, str]]:
     """(verdict, heading, text) of each non-empty block, in order."""
     out: list[tuple[int, bool, str]] = []
     parts: list[str] = []
     stack: list[tuple[str, int]] = []
+    open_: Counter[str] = Counter()
     verdict, heading = DOUBT, False
 
     def flush() -> None:
@@ -99,7 +124,7 @@ def blocks(page: str | None) -> list[tuple[int, bool, str]]:
         if m[2] is None:
             piece = m[0]
             if (piece[0] != "<" or piece == "<") and verdict != DROP:
-                parts.append(entities.unescape(piece))
+                parts.append(entities.unescape(piece) if "&" in piece else piece)
             continue
         name = m[2].lower()
         if name in BLOCKS:
@@ -107,27 +132,33 @@ def blocks(page: str | None) -> list[tuple[int, bool, str]]:
         elif name == "br":
             parts.append(" ")
         if m[1]:
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == name:
-                    outer = stack[k - 1][1] if k else DOUBT
-                    if outer != verdict:
-                        flush()
-                    del stack[k:]
+            if open_[name]:
+                while stack:
+                    last, _ = stack.pop()
+                    open_[last] -= 1
+                    if last == name:
+                        break
+                outer = stack[-1][1] if stack else DOUBT
+                if outer != verdict:
+                    flush()
                     verdict = outer
-                    break
         elif name in RAW:
             if not m[3].endswith("/") or name not in ("svg", "math"):
-                close = re.compile(rf"</{re.escape(name)}[^>]*>", re.I).search(page, at)
+                close = re.compile(rf"</{re.escape(name)}(?![a-z0-9-])[^>]*+(?:>|\Z)", re.I).search(page, at)
                 at = close.end() if close else size
         elif name not in VOID:
             if name == "p" and stack and stack[-1][0] == "p":
-                stack.pop()
+                open_[stack.pop()[0]] -= 1
                 verdict = stack[-1][1] if stack else DOUBT
-            kind = DROP if verdict == DROP else _kind(name, m[3], verdict)
+            if verdict == DROP and not (name == "main" or (name == "article" and _around(stack) == "form")):
+                kind = DROP
+            else:
+                kind = _kind(name, m[3], verdict)
             if kind is not None and kind != verdict:
                 flush()
                 verdict = kind
             stack.append((name, verdict))
+            open_[name] += 1
         heading = bool(stack) and stack[-1][0] in ("h1", "h2")
     flush()
     return out
@@ -151,29 +182,77 @@ def _tokens(text: str) -> np.ndarray:
     return np.concatenate(out)
 
 
-def _rolled(t: np.ndarray, k: int) -> np.ndarray:
-    """A hash of every k consecutive tokens."""
+def _hashes(t: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """A hash of the tokens of each range."""
     up, down = text_hash._power(len(t) + 1)
     total = np.zeros(len(t) + 1, dtype=np.uint64)
     np.cumsum(t * up[: len(t)], dtype=np.uint64, out=total[1:])
-    return text_hash.mix((total[k:] - total[: len(t) - k + 1]) * down[: len(t) - k + 1] + np.uint64(k))
+    return text_hash.mix((total[end] - total[start]) * down[start] + (end - start).astype(np.uint64))
 
 
-def windows(found: list[tuple[int, bool, str]], host: int) -> Iterator[tuple[int, bool, np.ndarray, np.ndarray]]:
-    """(block, short, anchors, heads) of each judged block: the hash of every RUN tokens, and the least hash of GRAM tokens among them.
+def _least(x: np.ndarray, width: int) -> np.ndarray:
+    """The least of every ``width`` consecutive values."""
+    w = 1
+    while 2 * w <= width:
+        x, w = np.minimum(x[:-w], x[w:]), 2 * w
+    return np.minimum(x[: len(x) - (width - w)], x[width - w :]) if w < width else x
 
-    Equal heads have equal anchors, and neighbouring heads mostly share theirs, so anchors are few; both are salted with the host.
+
+def windows(pages: list[list[tuple[int, bool, str]]], hosts: list[int]) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(page, block, short, at, anchors, heads) of the judged blocks of each page: the hash of every RUN tokens of a block with its place, and
+    the least hash of GRAM tokens among them; or the hash of a whole short block.
+
+    The pages' blocks are hashed as one stream of tokens.  Equal heads have equal anchors, and neighbouring heads mostly share theirs, so
+    anchors are few; both are salted with the host.
     """
-    salt = text_hash.mix(np.array([host], np.int64).view(np.uint64))
-    for i, (verdict, _, text) in enumerate(found):
-        if verdict not in JUDGED:
-            continue
-        t = _tokens(text)
-        if len(t) >= RUN:
-            yield i, False, text_hash.mix(sliding_window_view(_rolled(t, GRAM), RUN - GRAM + 1).min(axis=1) + salt), text_hash.mix(_rolled(t, RUN) + salt)
-        elif verdict == DOUBT:
-            whole = text_hash.mix(_rolled(t, len(t)) + salt)
-            yield i, True, whole, whole
+    owner, place, texts, doubt = [], [], [], []
+    for p, found in enumerate(pages):
+        for i, (verdict, _, text) in enumerate(found):
+            if verdict in JUDGED:
+                owner.append(p)
+                place.append(i)
+                texts.append(text)
+                doubt.append(verdict == DOUBT)
+    if not texts:
+        return
+    owner, place, doubt = np.array(owner), np.array(place, np.int32), np.array(doubt)
+    t = _tokens(" ".join(texts))
+    size = np.array([x.count(" ") + 1 for x in texts])
+    end = np.cumsum(size)
+    start = end - size
+    block = np.repeat(np.arange(len(texts)), size)
+    salt = text_hash.mix(np.array(hosts, np.int64).view(np.uint64))
+    whole = np.flatnonzero(doubt & (size < RUN))
+    runs = np.arange(max(0, len(t) - RUN + 1))
+    runs = runs[runs + RUN <= end[block[runs]]]
+    heads = _hashes(t, np.concatenate([runs, start[whole]]), np.concatenate([runs + RUN, end[whole]]))
+    anchors = heads.copy()
+    if len(runs):
+        grams = np.arange(len(t) - GRAM + 1)
+        anchors[: len(runs)] = _least(_hashes(t, grams, grams + GRAM), RUN - GRAM + 1)[runs]
+    block = np.concatenate([block[runs], whole])
+    at = np.concatenate([runs - start[block[: len(runs)]], np.zeros(len(whole), runs.dtype)]).astype(np.int32)
+    short = np.arange(len(block)) >= len(runs)
+    page = owner[block]
+    heads, anchors = text_hash.mix(heads + salt[page]), text_hash.mix(anchors + salt[page])
+    order = np.argsort(page, kind="stable")
+    cut = np.flatnonzero(np.diff(page[order])) + 1
+    for part in np.split(order, cut):
+        if len(part):
+            yield int(page[part[0]]), place[block[part]], short[part], at[part], anchors[part], heads[part]
+
+
+def _chunks(found: Iterator[list[tuple[int, bool, str]]]) -> Iterator[list[list[tuple[int, bool, str]]]]:
+    """Consecutive pages with about _STEP characters."""
+    out, size = [], 0
+    for f in found:
+        out.append(f)
+        size += sum(len(x[2]) for x in f)
+        if size >= _STEP:
+            yield out
+            out, size = [], 0
+    if out:
+        yield out
 
 
 def _page(found: list[tuple[int, bool, str]]) -> int:
@@ -193,12 +272,13 @@ def repeated(rows: DataFrame) -> DataFrame:
 
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            pages, anchors = [], []
-            for site, t in zip(b.column(0).to_pylist(), b.column(2), strict=True):
-                found = blocks(t.as_py())
-                w = [x[2] for x in windows(found, site)]
-                pages.append(_page(found))
-                anchors.append(np.unique(np.concatenate(w)).view(np.int64) if w else np.zeros(0, np.int64))
+            sites, pages, anchors = b.column(0).to_pylist(), [], []
+            for part in _chunks(blocks(t.as_py()) for t in b.column(2)):
+                first = len(pages)
+                pages += [_page(f) for f in part]
+                anchors += [np.zeros(0, np.int64)] * len(part)
+                for p, _, _, _, a, _ in windows(part, sites[first : first + len(part)]):
+                    anchors[first + p] = np.unique(a).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(pages, pa.int64()), pa.array(anchors, pa.list_(pa.int64()))], names=["site", "id", "page", "anchors"])
 
     known = rows.where("site is not null").select("site", "id", "html")
@@ -213,16 +293,15 @@ def repeated(rows: DataFrame) -> DataFrame:
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            out: list[list] = [[], [], []]
-            for site, hot_, t in zip(b.column(0).to_pylist(), b.column(3), b.column(4), strict=True):
-                found, wanted = blocks(t.as_py()), np.array(hot_.as_py(), np.int64).view(np.uint64)
-                heads = []
-                for i, short, anchors, h in windows(found, site):
-                    at = np.flatnonzero(np.isin(anchors, wanted))
-                    heads += [{"block": i, "short": short, "at": int(k), "head": int(x)} for k, x in zip(at, h[at].view(np.int64), strict=True)]
-                out[0].append(heads)
-                out[1].append("\n".join(x[2] for x in found))
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(out[0], pa.list_(place)), pa.array(out[1], pa.string())], names=["site", "id", "page", "heads", "text"])
+            sites, heads, texts = b.column(0).to_pylist(), [], []
+            for part in _chunks(blocks(t.as_py()) for t in b.column(4)):
+                first = len(texts)
+                texts += ["\n".join(x[2] for x in f) for f in part]
+                heads += [[]] * len(part)
+                for p, block, short, at, anchors, h in windows(part, sites[first : first + len(part)]):
+                    hit = np.flatnonzero(np.isin(anchors, np.array(b.column(3)[first + p].as_py(), np.int64).view(np.uint64)))
+                    heads[first + p] = [{"block": x, "short": y, "at": z, "head": w} for x, y, z, w in zip(block[hit].tolist(), short[hit].tolist(), at[hit].tolist(), h[hit].view(np.int64).tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(heads, pa.list_(place)), pa.array(texts, pa.string())], names=["site", "id", "page", "heads", "text"])
 
     place = pa.struct([("block", pa.int32()), ("short", pa.bool_()), ("at", pa.int32()), ("head", pa.int64())])
     pages = known.join(_near(doubted, MOST_NEAR // 8), ["site", "id"]).select("site", "id", "page", "hot", "html")

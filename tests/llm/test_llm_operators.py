@@ -7,6 +7,7 @@ import hashlib
 import itertools
 import random
 import re
+import time
 import zlib
 from pathlib import Path
 
@@ -202,6 +203,53 @@ def test_versions_of_a_page_and_chance_phrases_stay(spark):
     assert all(got[200 + k] == f"{run('same', 20)} {run(f'c{k}_', 20)}" for k in range(3))
 
 
+def test_names_inside_articles_do_not_delete_their_text():
+    text = lambda page: [x[2] for x in page_text.blocks(page)]
+    assert text('<article><div class="post-header"><h1>Title</h1></div><p>He can <a class="share">share</a> it.</p><div class="share-bar">Tweet</div><div class="ad">Buy</div></article>') == ["Title", "He can share it."]
+    assert text("<article><p data=it's>one</p><p title=\"class=ad > x\">two</p></article>") == ["one", "two"]
+    assert text('<body class="no-sidebar"><form id=f><article>in</article><input>out</form><div class="with-sidebar widget"><main>body</main></div><div class="site-header">h</div>') == ["in", "body"]
+    assert text("<div>a < b <!--> c <!-- d --> e</div>") == ["a < b c e"] and text("a <b") == ["a"]
+
+
+def test_markup_is_read_in_linear_time():
+    for bad in ("<a x", "<!x", "</x", "<script></script", "<b>", "<!--", '<a x="', "<a x='", "<i></b>", "&amp", "= "):
+        page = f"<article>ok {bad * (1_000_000 // len(bad))}"
+        at = time.perf_counter()
+        page_text.blocks(page)
+        assert time.perf_counter() - at < 8, bad
+
+
+def test_repeats_equal_brute_force(spark):
+    """Every run of RUN tokens that stands in PAGES distinct texts of a host goes, and nothing else."""
+    rng = random.Random(12)
+    shared = [" ".join(f"s{j}_{i}" for i in range(rng.randint(10, 30))) for j in range(6)]
+    pages = []
+    for k in range(40):
+        blocks = []
+        for j in range(rng.randint(2, 5)):
+            parts = [" ".join(f"u{k}_{j}_{i}" for i in range(rng.randint(1, 20)))]
+            if rng.random() < 0.6:
+                whole = rng.choice(shared).split()
+                at = rng.randint(0, 4)
+                parts.insert(rng.randint(0, 1), " ".join(whole[at : at + rng.randint(8, 30)]))
+            blocks.append(" ".join(parts))
+        pages.append((k, f"http://h{k % 2}/{k}", blocks))
+    got = {r["page_id"]: r["text"] for r in page_text.extract(spark.createDataFrame([(k, u, "<article>" + "".join(f"<p>{b}</p>" for b in bs) + "</article>") for k, u, bs in pages], "page_id long, url string, html string")).collect()}
+    stands = collections.defaultdict(set)
+    runs = lambda b: [tuple(w[i : i + page_text.RUN]) for w in [b.split()] for i in range(len(w) - page_text.RUN + 1)]
+    for k, _, bs in pages:
+        for b in bs:
+            for x in runs(b):
+                stands[k % 2, x].add(k)
+    for k, _, bs in pages:
+        out = []
+        for b in bs:
+            gone = {i + d for i, x in enumerate(runs(b)) if len(stands[k % 2, x]) >= max(page_text.PAGES, page_text.SHARE * 20) for d in range(page_text.RUN)}
+            out.append(" ".join(w for i, w in enumerate(b.split()) if i not in gone))
+        assert got[k] == "\n".join(x for x in out if x)
+    assert any(len(x) >= page_text.PAGES for x in stands.values())
+
+
 def test_phrases_equal_brute_force(spark, edge, none):
     items = [(1, "Beta gamma, delta"), (2, "the of wort the of wort the of wort the of wort"), (3, None), (4, "zzz"), (None, "one")]
     bench = spark.createDataFrame(items, "item_id long, text string")
