@@ -12,11 +12,12 @@
 
 Defined cases: a null text has no shingles and is a class of its own row; texts without words form a class with their exact copies only;
 a text of fewer than five words is one shingle; equal texts are one node, counted as copies; repeated rows get equal results; equal ids
-with different texts are different nodes.  All links are found within the candidate groups; recall is set by RUNS, CHOICES and CUT.
+with different texts are different nodes.  All links are found within the candidate groups; RECALL sets the number of runs.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -28,7 +29,10 @@ from . import common, text_hash
 from .components import components
 
 WORDS, THRESHOLD = 5, 0.8
-SKETCH, RUNS, CHOICES, LIMIT, LEVELS = 64, 8, 2, 4096, 5
+SKETCH, CHOICES, LIMIT, LEVELS = 64, 2, 4096, 5
+#: Recall of a pair at the threshold that the runs have to reach, and the share of pairs there that a run catches at worst (see 2).
+RECALL, CAUGHT = 0.99998, 0.75
+RUNS = math.ceil(math.log(1 - RECALL) / math.log(1 - CAUGHT))
 #: Agreeing positions from which a pair is a candidate: 4.5 standard deviations under the threshold.
 CUT = round(SKETCH * (THRESHOLD - 4.5 * (THRESHOLD * (1 - THRESHOLD) / SKETCH) ** 0.5))
 #: Texts and bytes of a block in the exact step.
@@ -208,7 +212,8 @@ def join(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     groups = common.materialize(groups, "candidates")
     sizes = groups.groupBy("root").agg(F.count(F.lit(1)).alias("size"), F.sum("bytes").alias("total"))
     members = groups.join(sizes, "root").select("node", "rep", F.col("root"), F.greatest(F.ceil(F.col("size") / BLOCK_TEXTS), F.ceil(F.col("total") / BLOCK_BYTES)).alias("blocks"))
-    texts = rows.select("key", "node", "text").join(members.hint("merge"), "node").where(F.col("key").eqNullSafe(F.col("rep")))
+    members = members.withColumnRenamed("node", "__node")
+    texts = rows.select("key", "node", "text").join(members.hint("merge"), (F.col("node") == F.col("__node")) & F.col("key").eqNullSafe(F.col("rep")))  # copies of a text meet by key
     pairs = _pairs_of_blocks(texts, F.col("blocks"), "node").select(F.xxhash64("root").alias("g"), "i", "j", "blk", "node", "text")
     links = pairs.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j").mapInArrow(_by_group(_links, 3), "u binary, v binary, n long")
     links = common.materialize(links, "links")

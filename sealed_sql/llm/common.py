@@ -52,6 +52,25 @@ def words(c: Column) -> Column:
     return F.array_remove(F.split(ascii_lower(c), BETWEEN_WORDS), "")
 
 
+#: Rows of one key that may meet in one task.
+HOT = 10_000
+
+
+def join_per_key(big: DataFrame, small: DataFrame, key: str, count: str, spread: str) -> DataFrame:
+    """Left join of big with small, which has a row per key and in ``count`` how many rows of big have it.
+
+    Keys of more than HOT rows, of which there are at most rows / HOT, are broadcast, so no task gets all rows of a hot key; rows that have
+    found their key there are dealt by ``spread`` in the other join.
+    """
+    new = [c for c in small.columns if c not in (key, count)]
+    hot = small.where(F.col(count) > HOT).select(F.col(key).alias("__hk"), F.struct(*new).alias("__hot"))
+    rest = small.where(F.col(count) <= HOT).select(F.col(key).alias("__rk"), F.xxhash64(key).alias("__rh"), F.struct(*new).alias("__rest"))
+    out = big.join(F.broadcast(hot), F.col(key) == F.col("__hk"), "left")
+    out = out.withColumn("__h", F.when(F.col(key).isNull() | F.col("__hk").isNotNull(), F.xxhash64(spread, F.lit(1))).otherwise(F.xxhash64(key)))
+    out = out.join(rest, (F.col("__h") == F.col("__rh")) & (F.col(key) == F.col("__rk")), "left")
+    return out.select(*big.columns, *[F.coalesce(f"__hot.{c}", f"__rest.{c}").alias(c) for c in new])
+
+
 def row_key(text: str = "text") -> Column:
     """Tells apart rows that share a doc_id; equal for equal texts, so repeated rows get equal results."""
     return F.xxhash64(F.coalesce(F.col(text), F.lit("")), F.col(text).isNull())

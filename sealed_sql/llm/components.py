@@ -14,17 +14,17 @@ def components(edges: DataFrame) -> DataFrame:
     """(node, root) for every node of the edges (u, v); root is the least node of its component.
 
     Each round links the larger neighbours of every node to its least neighbour, then the smaller ones.  The least neighbour comes
-    from a partial aggregation and is joined back, so a node with very many neighbours is not gathered in one task.  Rounds are
-    written to the shared folder; the driver sees one row of totals per round.
+    from a partial aggregation and is joined back with hot nodes apart, so a node with very many neighbours is never gathered in one
+    task.  Rounds are written to the shared folder; the driver sees one row of totals per round.
     """
     now = common.materialize(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u > v").distinct(), "edges")
     seen = None
     for _ in range(MOST_ROUNDS):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u")
+        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+        large = common.join_per_key(both, least, "u", "n", "v").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").distinct()
+        least = large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n"))
+        small = common.join_per_key(large, least, "u", "n", "v")
         small = small.where("v > m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).distinct()
         now = common.materialize(small, "edges")
         total = tuple(now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first())

@@ -141,8 +141,8 @@ def learn(df: DataFrame, text: str, lang: str, key: str) -> Filters:
     return Filters.build(langs, [by[x].to_numpy().view(np.uint64) if x in by else np.zeros(0, np.uint64) for x in langs])
 
 
-def identify(df: DataFrame, filters: Filters, text: str = "text") -> DataFrame:
-    """df with lang_pred and score; only the text is looked at."""
+def identify(df: DataFrame, filters: Filters, text: str = "text", names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """df with the predicted language and the score, under names that df must not have; only the text is looked at."""
     common.ship(df.sparkSession)
     shared = df.sparkSession.sparkContext.broadcast((filters.langs, filters.masks, filters.rate))  # 16 MB, whatever the data
     at = df.columns.index(text)
@@ -152,9 +152,9 @@ def identify(df: DataFrame, filters: Filters, text: str = "text") -> DataFrame:
         for batch in batches:
             found = [known.predict(t.as_py()) for t in batch.column(at)]
             new = [pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())]
-            yield pa.RecordBatch.from_arrays([*batch.columns, *new], names=[*batch.schema.names, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, *new], names=[*batch.schema.names, *names])
 
-    return df.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields) + ", lang_pred string, score double")
+    return df.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields) + f", `{names[0]}` string, `{names[1]}` double")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

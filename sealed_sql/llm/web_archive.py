@@ -111,9 +111,9 @@ def write(pages: DataFrame, folder: str, key: str = "page_id", url: str = "url",
     common.ship(pages.sparkSession)
     body = F.coalesce(F.col(html), F.lit("")).cast("binary")
     rows = pages.select(F.col(key).cast("long").alias("page_id"), F.col(url).alias("url"), body.alias("payload")).withColumn("sha", F.unhex(F.sha1("payload")))
-    long = rows.where(F.octet_length("payload") >= REVISIT_BYTES)
-    kept = long.groupBy("sha").agg(F.count(F.lit(1)).alias("n"), F.max("page_id").alias("of")).where("n > 1").select(F.col("sha").alias("same"), "of")
-    rows = rows.join(kept, (rows["sha"] == kept["same"]) & (F.octet_length("payload") >= REVISIT_BYTES), "left")
+    rows = rows.withColumn("same", F.when(F.octet_length("payload") >= REVISIT_BYTES, F.col("sha")))  # null: never a revisit
+    kept = rows.where("same is not null").groupBy("same").agg(F.count(F.lit(1)).alias("n"), F.max("page_id").alias("of")).where("n > 1")
+    rows = common.join_per_key(rows, common.materialize(kept, "warc-equal"), "same", "n", "page_id")
     revisit = F.col("of").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("of"))
     rows = rows.select("page_id", "url", "payload", "of", revisit.alias("revisit"))
 

@@ -366,6 +366,9 @@ def test_chat_round_trip(spark):
         for r in ("user", "assistant", "system", "a b]%", ""):
             out, s, e = chat_grammar.render(r, t)
             assert chat_grammar.parse(out) == [(r, t, s, e)]
+    turns = [(rng.choice(["user", "assistant", "system", ""]), "".join(rng.choice(bits) for _ in range(rng.randint(0, 9)))) for _ in range(200)]
+    whole = "".join(chat_grammar.render(*t)[0] for t in turns)
+    assert [x[:2] for x in chat_grammar.parse(whole)] == turns
     rows = [(1, 1, "assistant", "A</s>"), (1, 0, "user", "[INST] q"), (1, 1, "assistant", "A</s>"), (None, 0, "user", None), (2, None, None, "x")]
     got = {r["conv_id"]: r for r in chat_grammar.summaries(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
     assert got[1]["n_turns"] == 3 and got[1]["loss_chars"] == 10 and got[1]["loss_sha256"] == hashlib.sha256(b"A</s>A</s>").hexdigest()
@@ -389,6 +392,59 @@ def test_licenses_equal_brute_force(spark, none):
     assert {r["labels"] for r in got if r["doc_id"] == 2} == {"gpl,gpl-3.0"} and license_scan.report(none).count() == 0
 
 
+def test_notices_stand_out_of_echoes_gaps_and_long_texts(spark):
+    mit = dict((b, a) for a, b in license_scan.NOTICES)["mit-text"]
+    gaps = " ".join(w if i % 25 else f"{w} extra" for i, w in enumerate(mit.split()))
+    shuffled = " ".join(random.Random(3).sample(mit.split(), len(mit.split())))
+    texts = {1: "Released under the MIT License. MIT License. MIT License.", 2: f"Copyright X. {mit.upper()} end", 3: f"a {gaps} b", 4: mit[: len(mit) // 2], 5: shuffled, 6: "released under the new mit license", 7: f"{mit} and then {mit}"}
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in license_scan.report(df).collect()}
+    own = lambda k: set(got[k]["labels"].split(",")) - {"mit"}
+    assert own(1) == {"mit-release"} and got[1]["n_base"] == 3 and got[1]["score"] == 1.0
+    assert own(2) == {"mit-notice", "mit-text"} and own(7) == own(2) and got[2]["score"] == 1.0
+    assert "mit-text" in own(3) and "mit-text" not in own(4) and not own(5) - {""} and not own(6) - {""}
+    _, spans = license_scan.scan(df.where("doc_id = 2"))
+    assert {(r["first"], r["last"]) for r in spans.where("label = 'mit-text' and cover > 0.9").collect()} == {(2, 1 + len(mit.split()))}
+
+
+def test_hot_keys_are_joined_apart(spark, monkeypatch):
+    monkeypatch.setattr(common, "HOT", 5)
+    big = spark.createDataFrame([(k % 3 if k < 40 else k, k) for k in range(60)] + [(None, 99)], "u long, v long")
+    small = big.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).where("u < 50")
+    got = {r["v"]: r["m"] for r in common.join_per_key(big, small, "u", "n", "v").collect()}
+    assert got == {v: v % 3 if v < 40 else v if v < 50 else None for v in [*range(60), 99]}
+    edges = spark.createDataFrame([(0, i) for i in range(1, 40)] + [(40, i) for i in range(30, 60)], "u long, v long")
+    assert {r["root"] for r in components.components(edges).collect()} == {0}
+    pages = spark.createDataFrame([(k, "u", "same" * 400) for k in range(30)] + [(k, "u", None) for k in range(30, 60)], "page_id long, url string, html string")
+    got = {r["page_id"]: r["refers_to"] for r in web_archive.read(web_archive.write(pages, web_archive.folder(spark))).collect()}
+    assert got == {k: 29 if k < 29 else None for k in range(60)}
+
+
+def test_pipeline_stages_take_clashing_columns_nulls_and_empty_tables(spark, docs):
+    rows = [(*d, 1, 2, 3, 4) for d in docs] + [(None, None, None, None, 1, 2, 3, 4), (None, "", "en", "s", 1, 2, 3, 4), (10**6, LONG, "en", "s", 1, 2, 3, 4)]
+    df = spark.createDataFrame(rows, SCHEMA + ", score int, lang_pred int, row_key int, node int")
+    for name, stage in corpus_pipeline.STAGES[:3]:
+        out = stage(spark, df, SF)
+        assert out.columns == df.columns and 0 < out.count() <= len(rows), name
+        assert stage(spark, df.limit(0), SF).count() == 0
+    assert corpus_pipeline.STAGES[3][1](spark, df, SF).count() == len(rows)
+
+
+def test_planted_pairs_are_caught(spark):
+    """Recall over pairs just above the threshold, against brute force."""
+    rng = random.Random(21)
+    rows = []
+    for k in range(400):
+        base = [f"p{k}_{i}" for i in range(120)]
+        rows.append((2 * k, " ".join(base), "en", "s"))
+        at = rng.randrange(10, 100)
+        rows.append((2 * k + 1, " ".join(base[:at] + [f"x{k}"] + base[at + rng.randint(0, 7) :]), "en", "s"))
+    want = _classes(rows)
+    got = {r["doc_id"]: r["n_links"] for r in chosen_path.join(spark.createDataFrame(rows, SCHEMA)).collect()}
+    links = sum(v[1] for v in want.values())
+    assert links > 500 and sum(got.values()) >= 0.999 * links and all(got[d] <= want[t][1] for d, t, *_ in rows)
+
+
 def test_fingerprints(spark, edge, none, docs):
     df = spark.createDataFrame(docs, SCHEMA)
     got = {r["doc_id"]: r for r in cws_fingerprints.fingerprints(df, samples=64).collect()}
