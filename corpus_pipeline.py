@@ -17,6 +17,9 @@ OWN, RARE = 0.2, 0.01
 SPREAD = 6
 
 
+_ADDED = ("__lang_pred", "__score")
+
+
 def least_scores(found: DataFrame, filters: language_bits.Filters) -> dict[str, float]:
     """The threshold of each learned language, from all labelled rows that are taken for their own language."""
     own = found.where(F.col("lang").cast("string") == F.col("lang_pred")).groupBy("lang_pred").agg(F.percentile_approx("score", RARE, 10_000).alias("q"))
@@ -29,11 +32,12 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     """Documents that fit a learned language; texts without letters and texts whose score is under the language's threshold go."""
     filters = language_bits.learn(docs.where(~language_bits.is_held_out("doc_id")), "text", "lang", "doc_id")
     least = least_scores(language_bits.identify(docs.where(F.col("lang").isNotNull()).select("lang", "text"), filters, "text"), filters)
-    found = language_bits.identify(docs, filters, "text")
+    found = language_bits.identify(docs, filters, "text", _ADDED)
     if not least:
         return docs.limit(0)
     table = F.create_map(*[x for lang, score in least.items() for x in (F.lit(lang), F.lit(score))])
-    return found.where((F.col("lang_pred") != "und") & (F.col("score") > 0) & (F.col("score") >= F.element_at(table, F.col("lang_pred")))).select(*docs.columns)
+    lang, score = map(F.col, _ADDED)
+    return found.where((lang != "und") & (score > 0) & (score >= F.element_at(table, lang))).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
