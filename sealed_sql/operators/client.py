@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -38,7 +39,7 @@ class Runner:
         self.server = ServerStage(spark, db.public, {k: (g, lay.rows_per_ct) for k, (g, lay, _) in db.layouts.items()})
         self.counters = {"stages": 0}
         self.fetched: dict[int, tuple[Client, DataFrame]] = {}  # a fetch that several operators use crosses the exchange once
-        self.members: dict[tuple, tuple[Client, list]] = {}
+        self.uploads: dict[tuple, tuple[Client, str]] = {}
         self.server_frames: list[DataFrame] = []
 
     # -- binding --------------------------------------------------------------------------------------------------------------
@@ -69,12 +70,10 @@ class Runner:
         kids = tuple(self.bind_plan(c) for c in n.children)
         if n.op == "semi_values":
             cli, col = n.val
-            if (id(cli), col) not in self.members:  # the planner expects few values; a larger set stays correct
-                self.members[id(cli), col] = cli, [r[0] for r in self.run(cli).select(f"a{col}").distinct().collect()]
-            values = self.members[id(cli), col][1]
             x = n.cond[0]
-            bound = [("value", codec.constant(x[2], v, self.keys)) for v in values if v is not None]
-            return Server("semi_values", kids, None, [("in", x, bound)])
+            if (id(cli), col, x[2].key) not in self.uploads:
+                self.uploads[id(cli), col, x[2].key] = cli, self.upload(self.run(cli).select(f"a{col}"), x[2])
+            return Server("semi_values", kids, self.uploads[id(cli), col, x[2].key][1], [x])
         aggs = []
         for a in n.aggs:
             a = dict(a, cond=self.bind(a["cond"]) if a["cond"] else None)
@@ -86,6 +85,22 @@ class Runner:
         cond = n.cond if n.op == "top" else [self.bind(c) for c in n.cond]
         return Server(n.op, kids, n.val, cond, n.keys, aggs)
 
+    def upload(self, values: DataFrame, item) -> str:
+        """Encrypt the distinct values of a column into the exchange, for a semi-join at the server; returns the folder."""
+        ship(self.spark)
+        keys, path = self.keys, f"{self.exchange}/{uuid.uuid4().hex}"
+        kind = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}[codec.sql_type(item)]
+        inside = values.where(F.col(values.columns[0]).between(item.lo, item.hi)) if item.kind == "int" else values.where(F.col(values.columns[0]).isNotNull())
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            enc = codec.encode_all(item, keys, kind)
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([enc(b.column(0))], names=["value"])
+
+        inside.distinct().mapInArrow(run, f"value {codec.sql_type(item)}").write.parquet(path)
+        self.counters["uploads"] = self.counters.get("uploads", 0) + 1
+        return path
+
     # -- operators ------------------------------------------------------------------------------------------------------------
 
     def run(self, n: Client) -> DataFrame:
@@ -128,7 +143,9 @@ class Runner:
         self.server_frames.append(sent)
         self.counters["stages"] += 1
         path = f"{self.exchange}/{uuid.uuid4().hex}"
+        began = time.perf_counter()
         sent.write.option("compression", "zstd").parquet(path)
+        self.counters["server_s"] = self.counters.get("server_s", 0.0) + time.perf_counter() - began
         got = self.decrypt(self.spark.read.schema(sent.schema).parquet(path), specs)
         if pending:
             got = got.where(render(all_of(pending), _name))
@@ -160,6 +177,8 @@ class Runner:
                 s = values
             else:
                 layout, place = extra[1], extra[2]
+                if n > layout.max_rows:
+                    raise OverflowError(f"a sum of {n} rows in a layout for {layout.max_rows}: sum by lists or at the client")
                 s = 0
                 for p in values or ():
                     sel = p["sel"]
@@ -221,6 +240,17 @@ class Runner:
         order = [getattr(F.expr(render(e, _name)), f"{'asc' if up else 'desc'}_nulls_{'first' if nulls else 'last'}")() for e, up, nulls in n.exprs]
         return self.run(n.children[0]).orderBy(*order)
 
+    def do_offset(self, n: Client) -> DataFrame:
+        return self.run(n.children[0]).offset(n.val)
+
+    def do_window(self, n: Client) -> DataFrame:
+        return self.run(n.children[0]).select("*", *[F.expr(render(e, _name)).alias(f"a{i}") for i, e in n.exprs])
+
+    def do_expand(self, n: Client) -> DataFrame:
+        """Every row once per grouping set."""
+        sets = [", ".join(f"'a{i}', {render(e, _name)}" for (i, _, _), e in zip(n.out, es, strict=True)) for es in n.exprs]
+        return self.run(n.children[0]).select(F.expr(f"inline(array({', '.join(f'named_struct({x})' for x in sets)}))"))
+
     def do_limit(self, n: Client) -> DataFrame:
         return self.run(n.children[0]).limit(n.val)
 

@@ -71,7 +71,7 @@ class ServerStage:
         if n.op == "filter":
             return self.run(n.children[0]).where(self.all(n.cond))
         if n.op == "semi_values":
-            return self.run(n.children[0]).where(self.test(n.cond[0]))
+            return self.run(n.children[0]).join(self.spark.read.parquet(n.val).withColumnRenamed("value", "up_value"), self.operand(n.cond[0]) == F.col("up_value"), "left_semi")
         if n.op == "join":
             return self.run(n.children[0]).join(self.run(n.children[1]), self.all(n.cond), _HOW.get(n.val, n.val))
         if n.op == "top":

@@ -22,6 +22,10 @@ from ..plans.split import Stats
 from .schema import TABLES
 
 
+#: Times that a join may repeat the rows of a table under a homomorphic sum.
+FAN_OUT = 4
+
+
 @dataclass
 class PublicDb:
     """All that the server knows: where the tables are, the stored columns, the packing groups, and the modulus."""
@@ -126,23 +130,11 @@ def _pack(df: DataFrame, exprs: dict[str, int], group: list[Item], layout: PackL
     return rows.repartition("block").sortWithinPartitions("block").mapInArrow(run, "block long, ct binary")
 
 
-def hom_groups(items: list[Item], plain_bits: int, max_rows: int, column_packing: bool = True, row_packing: bool = True) -> list[tuple[list[Item], PackLayout]]:
-    """Packing groups of one table: all sums that a query needs together in one group (columns), and single columns; rows as they fit."""
-    groups = [[i] for i in items]
-    if column_packing and len(items) > 1:
-        groups = [items, *groups]
-    out = []
-    for g in groups:
-        domains = {i.expr: (i.lo, i.hi) for i in g}
-        try:
-            out.append((g, PackLayout.plan(domains, plain_bits, max_rows, None if row_packing else 1)))
-        except ValueError:
-            continue
-    return out
-
+def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tuple, Item], keys: KeyRing, together: dict[str, list[str]] | None = None, max_rows: int | None = None, cluster_by: dict[str, str] | None = None) -> ClientDb:
+    """Write the encrypted tables.  ``together``: expressions of a table that share one packing group; other sums are packed alone.
 
-def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tuple, Item], keys: KeyRing, together: dict[str, list[str]] | None = None, max_rows: int = 1 << 27, cluster_by: dict[str, str] | None = None) -> ClientDb:
-    """Write the encrypted tables.  ``together``: expressions of a table that share one packing group; other sums are packed alone."""
+    ``max_rows``: rows that a sum may add up without spilling into its neighbour (by default FAN_OUT times the table's rows, as a join may
+    repeat rows); the client refuses sums of more."""
     ship(spark)
     cluster_by = cluster_by or {"li": "l_shipdate", "ord": "o_orderdate"}
     pub = keys.hom().public
@@ -173,10 +165,11 @@ def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tu
         _encode(rows, exprs, ints, keys, passed).write.mode("overwrite").parquet(f"{path}/{name}")
         db.public.tables[name] = [*passed, *[i.name for i in ints]]
         homs = [i for i in mine if i.scheme == "hom"]
+        most = max_rows or max(1 << 10, FAN_OUT * rows.count()) if homs else 1
         group = [i for e in (together or {}).get(name, []) for i in homs if i.expr == e]
         sets = ([group] if len(group) > 1 else []) + [[i] for i in homs if i not in group or len(group) < 2]
         for k, g in enumerate(sets):
-            layout = PackLayout.plan({i.expr: (i.lo, i.hi) for i in g}, pub.n.bit_length() - 1, max_rows)
+            layout = PackLayout.plan({i.expr: (i.lo, i.hi) for i in g}, pub.n.bit_length() - 1, most)
             label = f"{name}__hom_{k}"
             _pack(rows, at, g, layout, keys).write.mode("overwrite").parquet(f"{path}/{label}")
             db.public.groups[label] = (name, layout.rows_per_ct)
