@@ -21,6 +21,7 @@ class SealedSession:
         self.spark, self.db, self.keys, self.stats, self.exchange, self.config = spark, db, keys, stats, exchange, config
         self.planner = Planner(stats, model or CostModel(), config, db.rows_per_ct)
         self.last: Runner | None = None
+        self.runners: list[Runner] = []  # of the last query: one per scalar sub-query, and its own
 
     def _scalars(self, nested: list[Node]) -> list:
         values: list = []
@@ -32,6 +33,7 @@ class SealedSession:
 
     def _run(self, c: Candidate, plan: Node) -> DataFrame:
         self.last = Runner(self.spark, self.db, self.keys, self.exchange)
+        self.runners.append(self.last)
         df = self.last.run(c.plan)
         return df.select(*[F.col(f"a{i}").alias(name) for i, name, _ in plan.out])
 
@@ -42,6 +44,7 @@ class SealedSession:
 
     def sql(self, sql: str, choose=None) -> DataFrame:
         """Run a query over the logical tables.  ``choose``: picks among the candidate plans (the cheapest by default)."""
+        self.runners = []
         plan, found = self.plan(sql)
         return self._run((choose or (lambda cs: min(cs, key=lambda c: c.cost)))(found), plan)
 

@@ -130,8 +130,9 @@ def _pack(df: DataFrame, exprs: dict[str, int], group: list[Item], layout: PackL
     return rows.repartition("block").sortWithinPartitions("block").mapInArrow(run, "block long, ct binary")
 
 
-def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tuple, Item], keys: KeyRing, together: dict[str, list[str]] | None = None, max_rows: int | None = None, cluster_by: dict[str, str] | None = None) -> ClientDb:
-    """Write the encrypted tables.  ``together``: expressions of a table that share one packing group; other sums are packed alone.
+def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tuple, Item], keys: KeyRing, together: dict[str, list[list[str]]] | None = None, max_rows: int | None = None, cluster_by: dict[str, str] | None = None, row_packing: bool = True) -> ClientDb:
+    """Write the encrypted tables.  ``together``: packing groups of expressions of a table; other sums are packed alone.
+    Without ``row_packing`` a ciphertext holds one row.
 
     ``max_rows``: rows that a sum may add up without spilling into its neighbour (by default FAN_OUT times the table's rows, as a join may
     repeat rows); the client refuses sums of more."""
@@ -166,10 +167,11 @@ def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tu
         db.public.tables[name] = [*passed, *[i.name for i in ints]]
         homs = [i for i in mine if i.scheme == "hom"]
         most = max_rows or max(1 << 10, FAN_OUT * rows.count()) if homs else 1
-        group = [i for e in (together or {}).get(name, []) for i in homs if i.expr == e]
-        sets = ([group] if len(group) > 1 else []) + [[i] for i in homs if i not in group or len(group) < 2]
+        sets = [[i for e in group for i in homs if i.expr == e] for group in (together or {}).get(name, [])]
+        sets = [g for g in sets if g]
+        sets += [[i] for i in homs if not any(i in g for g in sets)]
         for k, g in enumerate(sets):
-            layout = PackLayout.plan({i.expr: (i.lo, i.hi) for i in g}, pub.n.bit_length() - 1, most)
+            layout = PackLayout.plan({i.expr: (i.lo, i.hi) for i in g}, pub.n.bit_length() - 1, most, None if row_packing else 1)
             label = f"{name}__hom_{k}"
             _pack(rows, at, g, layout, keys).write.mode("overwrite").parquet(f"{path}/{label}")
             db.public.groups[label] = (name, layout.rows_per_ct)

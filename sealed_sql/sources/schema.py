@@ -19,6 +19,7 @@ class Column:
     lo: int = 0
     hi: int = (1 << 40) - 1
     family: str | None = None  # columns of a family share keys and can be joined
+    oracle: str | None = None  # the same in the other engine's SQL, where it differs
 
 
 @dataclass(frozen=True)
@@ -32,6 +33,10 @@ class Table:
     def sql(self) -> str:
         return f"SELECT {', '.join(f'{c.sql} AS {c.name}' for c in self.columns)} FROM {self.source}{self.group_by}"
 
+    @property
+    def oracle_sql(self) -> str:
+        return f"SELECT {', '.join(f'{c.oracle or c.sql} AS {c.name}' for c in self.columns)} FROM {self.source}{self.group_by}"
+
     def column(self, name: str) -> Column:
         return next(c for c in self.columns if c.name == name)
 
@@ -52,6 +57,7 @@ def _date(name: str) -> Column:
     return Column(name, "date", f"CAST({name} AS DATE)", 0, (1 << 16) - 1, "date")
 
 
+DIMENSIONS = 64
 MONEY = (-(1 << 24), (1 << 30) - 1)
 TABLES = {
     t.name: t
@@ -68,6 +74,7 @@ TABLES = {
         Table("docs", "documents", (_key("d_id", "doc", "doc_id"), _str("d_text", "text"), _str("d_lang", "lang"), _str("d_source", "source"), _int("d_chars", 0, (1 << 31) - 1, source="n_chars"))),
         Table("pag", "pages", (_key("pg_id", "page", "page_id"), _str("pg_url", "url"), _str("pg_html", "html"))),
         Table("lab", "labels", (_key("lb_id", "doc", "doc_id"), _int("lb_quality", 0, 3, source="quality"), _int("lb_toxic", 0, 3, source="toxic"))),
+        Table("emb", "embeddings", (_key("v_id", "vector", "vec_id"), _int("v_label", -1, 255, source="label"), *[Column(f"v_{k:02d}", "int", f"CAST(ROUND(get(embedding, {k}) * 1000) AS BIGINT)", -(1 << 14), (1 << 14) - 1, oracle=f"CAST(ROUND(embedding[{k + 1}] * 1000) AS BIGINT)") for k in range(DIMENSIONS)])),
         Table("conv", "conversations", (_key("cv_id", "conv", "conv_id"), _int("cv_turn", 0, (1 << 16) - 1, source="turn"), _str("cv_role", "role"))),
     )
 }
@@ -78,7 +85,7 @@ OWNER = {c.name: t for t in TABLES.values() for c in t.columns}
 
 def with_views(sql: str) -> str:
     """The query with the logical tables in front, for an engine that has the plain ones."""
-    views = ", ".join(f"{t.name} AS ({t.sql})" for t in TABLES.values())
+    views = ", ".join(f"{t.name} AS ({t.oracle_sql})" for t in TABLES.values())
     body = sql.strip()
     if body[:5].upper() == "WITH ":
         return f"WITH {views}, {body[5:]}"

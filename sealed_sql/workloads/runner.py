@@ -9,14 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..functions.keys import KeyRing
 from ..plans.cost import CostModel
-from ..plans.designer import CONFIGS, Config, Designer, with_subqueries
+from ..plans.designer import CONFIGS, Config, Design, Designer, with_subqueries
 from ..plans.frontend import to_ir
 from ..plans.ir import Node
 from ..plans.items import Item
 from ..plans.split import Stats
 from ..session import SealedSession
 from ..sources.load import ClientDb, collect_stats, encrypt_database
-from ..sources.schema import TABLES
+from ..sources.schema import DIMENSIONS, TABLES
 from .queries import fraction_of, workload
 
 #: Sums of lineitem that share one packing group.
@@ -36,6 +36,8 @@ class Lab:
         root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="sealed-sql-")
         self.root = f"{root.rstrip('/')}/sealed-{uuid.uuid4().hex}"
         self._db: ClientDb | None = None
+        self.deployed: dict[str, ClientDb] = {}
+        self.times: dict[tuple[str, str], dict[str, float]] = {}
         self._plans: dict[str, tuple[Node, list[Node]]] = {}
         self.last: DataFrame | None = None
         self.session: SealedSession | None = None
@@ -80,12 +82,26 @@ class Lab:
         texts = {c for _, c in SEARCHED}
         return {k: i for k, i in designer.items.items() if not (i.precomputed and any(t in i.expr for t in texts)) and (self.only is None or i.table in self.only)}
 
+    @staticmethod
+    def together(items: dict[tuple, Item]) -> dict[str, list[list[str]]]:
+        """Packing groups: what lineitem queries sum up together, and halves of the vectors."""
+        rev = sorted(i.expr for i in items.values() if i.table == "li" and i.scheme == "hom" and i.precomputed and "l_discount) * l_extendedprice" in i.expr)
+        half = DIMENSIONS // 4
+        return {"li": [[*TOGETHER, *rev]], "emb": [[f"v_{k:02d}" for k in range(a, a + half)] for a in range(0, DIMENSIONS, half)]}
+
+    def deploy(self, name: str, design: Design, config: Config = CONFIGS["full"]) -> SealedSession:
+        """A session over a database of its own that holds the items of a design and no more."""
+        if name not in self.deployed:
+            groups = self.together(design.items) if config.column_packing else None
+            items = {k: i for k, i in design.items.items() if i.table not in ("docs", "pag", "lab", "conv", "ev", "emb")}
+            self.deployed[name] = encrypt_database(self.spark, self.sf_dir, f"{self.root}/{name}", items, self.keys, groups, row_packing=config.row_packing)
+        return SealedSession(self.spark, self.deployed[name], self.keys, self.stats, f"{self.root}/exchange", self.model(), config)
+
     @property
     def db(self) -> ClientDb:
         if self._db is None:
             items = self.design()
-            rev = [i.expr for i in items.values() if i.table == "li" and i.scheme == "hom" and i.precomputed and "l_discount) * l_extendedprice" in i.expr]
-            self._db = encrypt_database(self.spark, self.sf_dir, f"{self.root}/enc", items, self.keys, {"li": [*TOGETHER, *sorted(rev)]})
+            self._db = encrypt_database(self.spark, self.sf_dir, f"{self.root}/enc", items, self.keys, self.together(items))
         return self._db
 
     def open(self, config: Config = CONFIGS["full"]) -> SealedSession:
