@@ -283,6 +283,48 @@ def test_languages_are_learned_and_held_out(spark, edge, none, docs):
     assert language_bits.identify(edge, empty).where("lang_pred <> 'und'").count() == 0 and language_bits.identify(none, filters).count() == 0
 
 
+def test_languages_equal_brute_force(spark, docs):
+    """Plain sets of n-grams instead of the filter."""
+    import unicodedata
+
+    def grams(t):
+        low = "".join(c.lower() if len(c.lower()) == 1 and unicodedata.category(c)[0] in "LM" else c if unicodedata.category(c)[0] in "LM" else " " for c in f" {t} ")
+        low = re.sub(" +", " ", low)
+        return [low[i : i + language_bits.N] for i in range(len(low) - language_bits.N + 1)]
+
+    counts = collections.defaultdict(collections.Counter)
+    for d, t, lang, _ in docs:
+        if t is not None and lang is not None and zlib.crc32(str(d).encode()) % 3 != 1:
+            counts[lang].update(grams(t))
+    known = {lang: {g for g, n in c.items() if n >= max(2, language_bits.SHARE * c.total())} for lang, c in counts.items()}
+    got = {(r["doc_id"], r["text"]): r for r in _identified(spark, docs).collect()}
+    for d, t, _, _ in docs:
+        if t is None or not re.search(r"[^\W\d_]", t):
+            continue
+        g = grams(t)
+        share = sorted(((sum(x in k for x in g) / len(g), lang) for lang, k in known.items()), reverse=True)
+        assert abs(got[d, t]["score"] - share[0][0]) < 2e-3
+        assert got[d, t]["lang_pred"] == share[0][1] or share[0][0] - share[1][0] < 2e-3
+
+
+def _identified(spark, docs):
+    df = spark.createDataFrame(docs, SCHEMA)
+    return language_bits.identify(df, language_bits.learn(df.where(~language_bits.is_held_out("doc_id")), "text", "lang", "doc_id"))
+
+
+def test_registered_digests_equal_the_library(spark):
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_proto=piece_bpe.default_model())
+    sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
+    got = {r["doc_id"]: r for r in piece_bpe.query(spark, SF).collect()}
+    rows = duckdb.sql(f"SELECT doc_id, coalesce(text, '') FROM '{SF}/documents.parquet'").fetchall()
+    assert len(got) == len(rows)
+    for d, t in rows:
+        ids = [*sp.encode(t), sp.eos_id()]
+        assert (got[d]["n_tokens"], got[d]["ids_sha256"], got[d]["decoded_sha256"]) == (len(ids), sha(" ".join(map(str, ids))), sha(sp.decode(ids)))
+
+
 def test_false_positives_of_the_language_filter_are_as_assumed():
     rng = np.random.default_rng(1)
     known = rng.integers(0, 2**63, 50_000, dtype=np.uint64) * np.uint64(2) + rng.integers(0, 2, 50_000, dtype=np.uint64)
