@@ -28,7 +28,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     t = time.time()
-    lab = Lab(spark, sf_dir, only=frozenset(TABLES) - {"docs", "pag", "lab"})
+    lab = Lab(spark, sf_dir, only=frozenset(TABLES) - {"docs", "pag", "lab", "emb"})
     lab.db  # noqa: B018  encrypts
     setup = time.time() - t
     for name in TABLES:
