@@ -8,6 +8,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import SparkSession
 
 from .det import BytesCipher, IntCipher
 from .keys import KeyRing
@@ -53,7 +54,38 @@ def int_bits(item) -> int:
     return max(2, (item.hi - item.lo).bit_length())
 
 
+class PlainCipher:
+    """Columns that a policy reveals: values stand for themselves, in order."""
+
+    encrypt = decrypt = encrypt_all = decrypt_all = staticmethod(lambda v: v)
+
+    @staticmethod
+    def bound(v: int, _flip: bool = False) -> int:
+        return v
+
+
+class BlockCipher:
+    """One constant at a time, with the JVM's AES (client zone, driver): equals functions.rnd.det_block."""
+
+    def __init__(self, key: bytes):
+        jvm = SparkSession.getActiveSession().sparkContext._jvm
+        self.aes = jvm.javax.crypto.Cipher.getInstance("AES/ECB/PKCS5Padding")
+        self.aes.init(1, jvm.javax.crypto.spec.SecretKeySpec(bytearray(key), "AES"))
+
+    def encrypt(self, v: int | bytes) -> bytes:
+        return bytes(self.aes.doFinal(bytearray(v if isinstance(v, bytes) else str(v).encode())))
+
+
+def is_native(item) -> bool:
+    """Whether built-in functions encrypt and decrypt the item."""
+    return item.scheme == "rnd" or (item.scheme == "det" and item.form == "block")
+
+
 def cipher(item, keys: KeyRing):
+    if item.form == "plain":
+        return PlainCipher
+    if item.form == "block" and item.scheme == "det":
+        return BlockCipher(keys.derive(item.family, "block"))
     if item.scheme == "ope":
         return OpeCipher(keys.derive(item.family, "ope"), item.lo, item.hi)
     key = keys.derive(item.family, "det")
@@ -137,8 +169,10 @@ def constant(item, value, keys: KeyRing, op: str = "", flip: bool = False):
 
 def sql_type(item) -> str:
     """Type of the stored column."""
-    if item.scheme in ("rnd",) or item.kind == "str":
+    if is_native(item) or item.kind == "str":
         return "binary"
+    if item.form == "plain":
+        return "long"
     return "int" if item.scheme == "det" and int_bits(item) <= 31 else "long"
 
 

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..cluster import ship
 from ..functions import codec
 from ..functions.keys import KeyRing
-from ..functions.rnd import rnd_decrypt
+from ..functions.rnd import block_decrypt, block_encrypt, rnd_decrypt
 from ..functions.search import trapdoor
 from ..plans.ir import E, all_of, render
 from ..plans.split import Client, Server
@@ -97,7 +97,9 @@ class Runner:
             for b in batches:
                 yield pa.RecordBatch.from_arrays([enc(b.column(0))], names=["value"])
 
-        inside.distinct().mapInArrow(run, f"value {codec.sql_type(item)}").write.parquet(path)
+        inside = inside.distinct()
+        sealed = inside.select(block_encrypt(F.col(values.columns[0]), keys.derive(item.family, "block"), item.kind).alias("value")) if codec.is_native(item) else inside.mapInArrow(run, f"value {codec.sql_type(item)}")
+        sealed.write.parquet(path)
         self.counters["uploads"] = self.counters.get("uploads", 0) + 1
         return path
 
@@ -157,6 +159,9 @@ class Runner:
         for name, (v, *_), scheme, item, _ in specs:
             if scheme == "rnd":
                 df = df.withColumn(v, rnd_decrypt(F.col(v), keys.derive(item.family, "rnd")))
+            elif scheme == "det" and item.form == "block":
+                df = df.withColumn(v, block_decrypt(F.col(v), keys.derive(item.family, "block"), item.kind))
+        specs = [(*s[:2], "plain" if s[2] == "det" and s[3].form == "block" else s[2], *s[3:]) for s in specs]
         types = []
         for _, (v, *_), scheme, item, extra in specs:
             if scheme in ("plain", "rnd"):

@@ -22,6 +22,7 @@ class Item:
     lo: int = 0
     hi: int = (1 << 40) - 1
     family: str = ""
+    form: str = ""  # of a det or ope item: "" (space-efficient), "block" (a whole AES block) or "plain" (stored as it is)
 
     @property
     def key(self) -> tuple[str, str, str]:
@@ -46,8 +47,10 @@ class Item:
             return 17.0 * max(1.0, strings / 6) + 8
         if self.scheme == "rnd":
             return 32.0 if self.kind != "str" else 32 + strings
+        if self.form == "block":
+            return 16.0
         if self.kind == "str":
-            return strings + 9
+            return strings + (0 if self.form == "plain" else 9)
         return 8.0 if self.scheme == "ope" else max(1, ((self.hi - self.lo).bit_length() + 7) // 8)
 
 

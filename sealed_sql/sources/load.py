@@ -15,7 +15,7 @@ from ..cluster import ship
 from ..functions import codec
 from ..functions.keys import KeyRing
 from ..functions.packing import PackLayout
-from ..functions.rnd import rnd_encrypt
+from ..functions.rnd import block_encrypt, rnd_encrypt
 from ..functions.search import search_tokens
 from ..plans.items import Item
 from ..plans.split import Stats
@@ -24,6 +24,8 @@ from .schema import TABLES
 
 #: Times that a join may repeat the rows of a table under a homomorphic sum.
 FAN_OUT = 4
+#: Row ids of an appended batch start at a multiple of this, so a block of packed rows never holds rows of two batches.
+BATCH = 1 << 52
 
 
 @dataclass
@@ -35,11 +37,15 @@ class PublicDb:
     groups: dict[str, tuple[str, int]]  # group -> (table, rows per ciphertext)
     n2: int
     schemas: dict[str, StructType] = field(default_factory=dict)  # of tables and groups, as they are first read
+    places: dict[str, list[str]] = field(default_factory=dict)  # folders of a table or group, if not path/name: appended batches, re-designs
+
+    def folders(self, name: str) -> list[str]:
+        return self.places.get(name) or [f"{self.path}/{name}"]
 
     def read(self, spark: SparkSession, name: str) -> DataFrame:
         if name not in self.schemas:
-            self.schemas[name] = spark.read.parquet(f"{self.path}/{name}").schema
-        return spark.read.schema(self.schemas[name]).parquet(f"{self.path}/{name}")
+            self.schemas[name] = spark.read.parquet(self.folders(name)[0]).schema
+        return spark.read.schema(self.schemas[name]).parquet(*self.folders(name))
 
 
 @dataclass
@@ -130,6 +136,61 @@ def _pack(df: DataFrame, exprs: dict[str, int], group: list[Item], layout: PackL
     return rows.repartition("block").sortWithinPartitions("block").mapInArrow(run, "block long, ct binary")
 
 
+def _fixed(rows: DataFrame, exprs: list[str], client: str, sort: str | None = None, batch: int = 0) -> DataFrame:
+    """Rows with ids and the plain columns e0.., as written to the client zone, which fixes the ids."""
+    spark = rows.sparkSession
+    if rows.rdd.getNumPartitions() < spark.sparkContext.defaultParallelism:
+        rows = rows.repartition(spark.sparkContext.defaultParallelism)
+    rows = rows.sortWithinPartitions(sort) if sort else rows
+    rows = rows.select((F.monotonically_increasing_id() + F.lit(batch * BATCH)).alias("rid"), *[F.expr(e).alias(f"e{k}") for k, e in enumerate(exprs)])
+    rows.write.mode("overwrite").parquet(client)
+    return spark.read.schema(rows.schema).parquet(client)
+
+
+def _store(rows: DataFrame, exprs: list[str], items: list[Item], keys: KeyRing, path: str, kept: tuple[str, ...] = ()) -> list[str]:
+    """Write the items of a table but sums, beside stored columns that are ``kept`` as they are; returns the column names."""
+    native = [i for i in items if i.scheme == "search" or codec.is_native(i)]
+    others = [i for i in items if i.scheme in ("det", "ope") and i not in native]
+    at = {e: k for k, e in enumerate(exprs)}
+    salt = F.xxhash64("rid", F.rand(11))
+    for i in native:
+        c = F.col(f"e{at[i.expr]}")
+        if i.scheme == "rnd":
+            rows = rows.withColumn(i.name, rnd_encrypt(c, keys.derive(i.family, "rnd")))
+        elif i.scheme == "det":
+            rows = rows.withColumn(i.name, block_encrypt(c, keys.derive(i.family, "block"), i.kind))
+        else:
+            rows = rows.withColumn(f"{i.name}_salt", salt).withColumn(i.name, F.when(c.isNotNull(), search_tokens(c, keys.derive(i.family, "search"), F.col(f"{i.name}_salt"), "ngram")))
+    passed = ["rid", *kept, *[n for i in native for n in _columns(i)]]
+    _encode(rows, exprs, others, keys, passed).write.mode("overwrite").parquet(path)
+    return [*passed, *[i.name for i in others]]
+
+
+def _columns(item: Item) -> list[str]:
+    return [f"{item.name}_salt", item.name] if item.scheme == "search" else [item.name]
+
+
+def _pack_groups(db: ClientDb, name: str, rows: DataFrame, exprs: list[str], homs: list[Item], keys: KeyRing, path: str, together: dict[str, list[list[str]]] | None, max_rows: int | None, row_packing: bool) -> None:
+    """Plan the packing groups of a table's sums, and write them."""
+    if not homs:
+        return
+    most = max_rows or max(1 << 10, FAN_OUT * rows.count())
+    sets = [[i for e in group for i in homs if i.expr == e] for group in (together or {}).get(name, [])]
+    sets = [g for g in sets if g]
+    sets += [[i] for i in homs if not any(i in g for g in sets)]
+    at, label = {e: k for k, e in enumerate(exprs)}, 0
+    for g in sets:
+        while f"{name}__hom_{label}" in db.public.groups:
+            label += 1
+        layout = PackLayout.plan({i.expr: (i.lo, i.hi) for i in g}, keys.hom().public.n.bit_length() - 1, most, None if row_packing else 1)
+        new = f"{name}__hom_{label}"
+        _pack(rows, at, g, layout, keys).write.mode("overwrite").parquet(f"{path}/{new}")
+        db.public.groups[new] = (name, layout.rows_per_ct)
+        db.public.places[new] = [f"{path}/{new}"]
+        for place, i in enumerate(g):
+            db.layouts[i.key] = (new, layout, place)
+
+
 def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tuple, Item], keys: KeyRing, together: dict[str, list[list[str]]] | None = None, max_rows: int | None = None, cluster_by: dict[str, str] | None = None, row_packing: bool = True) -> ClientDb:
     """Write the encrypted tables.  ``together``: packing groups of expressions of a table; other sums are packed alone.
     Without ``row_packing`` a ciphertext holds one row.
@@ -138,43 +199,11 @@ def encrypt_database(spark: SparkSession, sf_dir: str, path: str, items: dict[tu
     repeat rows); the client refuses sums of more."""
     ship(spark)
     cluster_by = cluster_by or {"li": "l_shipdate", "ord": "o_orderdate"}
-    pub = keys.hom().public
-    db = ClientDb(PublicDb(path, {}, {}, pub.n2), dict(items))
+    db = ClientDb(PublicDb(path, {}, {}, keys.hom().public.n2), dict(items))
     for name in sorted({i.table for i in items.values()}):
         mine = sorted(i for i in items.values() if i.table == name)
         exprs = sorted({i.expr for i in mine})
-        at = {e: k for k, e in enumerate(exprs)}
-        rows = plain(spark, sf_dir, name)
-        if rows.rdd.getNumPartitions() < spark.sparkContext.defaultParallelism:
-            rows = rows.repartition(spark.sparkContext.defaultParallelism)
-        if name in cluster_by:
-            rows = rows.sortWithinPartitions(cluster_by[name])
-        rows = rows.select(F.monotonically_increasing_id().alias("rid"), *[F.expr(e).alias(f"e{k}") for e, k in at.items()])
-        client = f"{path}-client/{name}"
-        rows.write.mode("overwrite").parquet(client)  # fixes the row ids; stays in the client zone
-        rows = spark.read.parquet(client)
-        native = [i for i in mine if i.scheme in ("rnd", "search")]
-        ints = [i for i in mine if i.scheme in ("det", "ope")]
-        salt = F.xxhash64("rid", F.rand(11))
-        for i in native:
-            c, k = F.col(f"e{at[i.expr]}"), keys.derive(i.family, i.scheme)
-            if i.scheme == "rnd":
-                rows = rows.withColumn(i.name, rnd_encrypt(c, k))
-            else:
-                rows = rows.withColumn(f"{i.name}_salt", salt).withColumn(i.name, F.when(c.isNotNull(), search_tokens(c, k, F.col(f"{i.name}_salt"), "ngram")))
-        passed = ["rid", *[n for i in native for n in ([i.name] if i.scheme == "rnd" else [f"{i.name}_salt", i.name])]]
-        _encode(rows, exprs, ints, keys, passed).write.mode("overwrite").parquet(f"{path}/{name}")
-        db.public.tables[name] = [*passed, *[i.name for i in ints]]
-        homs = [i for i in mine if i.scheme == "hom"]
-        most = max_rows or max(1 << 10, FAN_OUT * rows.count()) if homs else 1
-        sets = [[i for e in group for i in homs if i.expr == e] for group in (together or {}).get(name, [])]
-        sets = [g for g in sets if g]
-        sets += [[i] for i in homs if not any(i in g for g in sets)]
-        for k, g in enumerate(sets):
-            layout = PackLayout.plan({i.expr: (i.lo, i.hi) for i in g}, pub.n.bit_length() - 1, most, None if row_packing else 1)
-            label = f"{name}__hom_{k}"
-            _pack(rows, at, g, layout, keys).write.mode("overwrite").parquet(f"{path}/{label}")
-            db.public.groups[label] = (name, layout.rows_per_ct)
-            for place, i in enumerate(g):
-                db.layouts[i.key] = (label, layout, place)
+        rows = _fixed(plain(spark, sf_dir, name), exprs, f"{path}-client/{name}", cluster_by.get(name))
+        db.public.tables[name] = _store(rows, exprs, mine, keys, f"{path}/{name}")
+        _pack_groups(db, name, rows, exprs, [i for i in mine if i.scheme == "hom"], keys, path, together, max_rows, row_packing)
     return db
