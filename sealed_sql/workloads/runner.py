@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -94,6 +95,8 @@ class Lab:
         if name not in self.deployed:
             groups = self.together(design.items) if config.column_packing else None
             items = {k: i for k, i in design.items.items() if i.table not in ("docs", "pag", "lab", "conv", "ev", "emb")}
+            if config.block_det:
+                items = {k: replace(i, form="block") if i.scheme == "det" else i for k, i in items.items()}
             self.deployed[name] = encrypt_database(self.spark, self.sf_dir, f"{self.root}/{name}", items, self.keys, groups, row_packing=config.row_packing)
         return SealedSession(self.spark, self.deployed[name], self.keys, self.stats, f"{self.root}/exchange", self.model(), config)
 
