@@ -1,6 +1,5 @@
 import datetime
 import random
-from types import SimpleNamespace
 
 import numpy as np
 import pyarrow as pa
@@ -18,6 +17,7 @@ from sealed_sql.functions.ope import IdealOpe, OpeCipher
 from sealed_sql.functions.packing import PackLayout
 from sealed_sql.functions.rnd import det_block, rnd_decrypt, rnd_encrypt
 from sealed_sql.functions.search import like_pieces, search_match, search_tokens, trapdoor
+from sealed_sql.plans.items import Item
 
 KEY = b"k" * 32
 
@@ -49,7 +49,7 @@ def test_det_ints_as_arrays_equal_the_single_form(lo, hi, bits):
 
 @pytest.mark.parametrize("kind, lo, hi, values, plain", [("int", -5, 100, [None, -5, 100, 0, None], pa.int64()), ("date", 0, 20000, [None, datetime.date(2001, 2, 3)], pa.date32()), ("bool", 0, 1, [True, None, False], pa.bool_())])
 def test_columns_are_encoded_as_their_values(kind, lo, hi, values, plain):
-    item, keys = SimpleNamespace(scheme="det", kind=kind, lo=lo, hi=hi, family="f"), KeyRing(b"m" * 32)
+    item, keys = Item("t", "e", "det", kind, lo, hi, "f"), KeyRing(b"m" * 32)
     stored = pa.int32()
     one, put, get = codec.encoder(item, keys), codec.encode_all(item, keys, stored), codec.decode_all(item, keys, plain, 16)
     col = put(pa.array(values, plain))
@@ -59,7 +59,7 @@ def test_columns_are_encoded_as_their_values(kind, lo, hi, values, plain):
 
 
 def test_lists_are_summed_exactly():
-    item, keys = SimpleNamespace(scheme="det", kind="int", lo=-5, hi=100, family="f"), KeyRing(b"m" * 32)
+    item, keys = Item("t", "e", "det", "int", -5, 100, "f"), KeyRing(b"m" * 32)
     one, sums = codec.encoder(item, keys), codec.list_sums(item, keys, 16)
     lists = pa.array([[one(3), one(-5)], [], None, [one(100)]], pa.list_(pa.int32()))
     assert sums(lists) == [-2, 0, 0, 100] and sums(lists.slice(1)) == [0, 0, 100] and sums(lists.slice(0, 0)) == []
