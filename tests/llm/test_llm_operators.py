@@ -271,6 +271,40 @@ def test_phrases_equal_brute_force(spark, edge, none):
     assert [r["kind"] for r in matches.collect()] == ["proximity"]
 
 
+def test_lists_intersect_as_brute_force(spark):
+    rng = random.Random(5)
+    texts = [" ".join(rng.choice("abcdefgh") for _ in range(rng.randint(0, 60))) for _ in range(30)]
+    docs = [(None if k == 3 else k, t) for k, t in enumerate(texts)] + [(7, texts[7]), (7, texts[8])]
+    items = [(k, " ".join(rng.choice("abcdefgh") for _ in range(n))) for k, n in enumerate((1, 2, 3, 3, 4, 5))] + [(6, texts[1][:60]), (7, "a a"), (8, "zz"), (9, "a zz")]
+    schema = "doc_id long, text string"
+    rows, matches = phrase_index.search(spark.createDataFrame(docs, schema), spark.createDataFrame(items, "item_id long, text string"), width=4)
+    got = {(r["key"], r["at"], tuple(r["phrase"]), r["kind"]) for r in matches.collect()}
+    windows = {tuple(b.split()[i : i + 4]) for _, b in items for i in range(max(1, len(b.split()) - 3))}
+    n = collections.Counter(x for _, t in docs for x in t.split())
+    want = set()
+    for k, t in docs:
+        w = t.split()
+        for p in windows:
+            want |= {(k, i, p, "phrase") for i in range(len(w) - len(p) + 1) if tuple(w[i : i + len(p)]) == p}
+    assert {x for x in got if x[3] == "phrase"} == want and rows.count() == len(docs)
+    near = {x for x in got if x[3] == "proximity"}
+    by_key = collections.defaultdict(list)
+    for k, t in docs:
+        by_key[k].append(t.split())
+    for k, at, p, _ in near:  # ties between terms are broken by number, so the rarest word is known up to ties
+        assert any(at < len(w) and n[w[at]] == min(n[x] for x in p) and w[at] in p and len(set(p) & set(w[max(at - 3, 0) : at + 4])) >= 0.8 * len(set(p)) for w in by_key[k])
+    for k, t in docs:
+        w = t.split()
+        for p in windows:
+            order = sorted(set(p), key=lambda x: n[x])
+            if len({n[x] for x in order}) == len(order):
+                for i, x in enumerate(w):
+                    about = set(w[max(i - 3, 0) : i + 4])
+                    if x == order[0] and set(order[:2]) <= about and len(set(p) & about) >= 0.8 * len(order):
+                        assert (k, i, p, "proximity") in near or any((k, i - j, p, "phrase") in want for j, y in enumerate(p) if y == x), (k, i, p)
+    assert near
+
+
 def test_languages_are_learned_and_held_out(spark, edge, none, docs):
     df = spark.createDataFrame(docs, SCHEMA).withColumn("held_out", language_bits.is_held_out("doc_id"))
     filters = language_bits.learn(df.where("not held_out"), "text", "lang", "doc_id")
