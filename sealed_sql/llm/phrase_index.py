@@ -78,8 +78,8 @@ def _same_row(a: DataFrame, b: DataFrame) -> Column:
 
 
 def _of_rows(found: DataFrame, index: Index) -> DataFrame:
-    """The postings of the rows that stand in found."""
-    some = found.select("key", "rk").distinct()
+    """The postings of the rows that stand in found; written first, so that their size is known when the join is planned."""
+    some = common.materialize(found.select("key", "rk").distinct(), "found")
     return index.postings.join(some, _same_row(index.postings, some), "left_semi")
 
 
